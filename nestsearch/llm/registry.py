@@ -2,12 +2,12 @@
 
 from __future__ import annotations
 
-from nestsearch.llm import token_counts
+from nestsearch.llm import decontaminate, token_counts
 
 
 def queries() -> dict:
-    return {"op1_token_counts": token_counts.query}
+    return {"op1_token_counts": token_counts.query, "op6_benchmark_decontamination": decontaminate.query}
 
 
 def oracle_sql() -> dict:
-    return {}
+    return {"op6_benchmark_decontamination": decontaminate.ORACLE}

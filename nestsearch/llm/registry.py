@@ -2,11 +2,17 @@
 
 from __future__ import annotations
 
-from nestsearch.llm import decontaminate, token_counts
+from nestsearch.llm import decontaminate, language, packing, quality, token_counts
 
 
 def queries() -> dict:
-    return {"op1_token_counts": token_counts.query, "op6_benchmark_decontamination": decontaminate.query}
+    return {
+        "op1_token_counts": token_counts.query,
+        "op2_language_id": language.query,
+        "op6_benchmark_decontamination": decontaminate.query,
+        "op7_quality_classifier": quality.query,
+        "op9_packing": packing.query,
+    }
 
 
 def oracle_sql() -> dict:

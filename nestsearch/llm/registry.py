@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from nestsearch.llm import decontaminate, language, packing, quality, token_counts
+from nestsearch.llm import decontaminate, fingerprints, language, packing, quality, repeats, token_counts
 
 
 def queries() -> dict:
@@ -11,7 +11,9 @@ def queries() -> dict:
         "op2_language_id": language.query,
         "op6_benchmark_decontamination": decontaminate.query,
         "op7_quality_classifier": quality.query,
+        "op8_phrase_fingerprints": fingerprints.query,
         "op9_packing": packing.query,
+        "op10_repeated_windows": repeats.query,
     }
 
 

@@ -2,20 +2,24 @@
 
 from __future__ import annotations
 
-from nestsearch.llm import decontaminate, fingerprints, language, packing, quality, repeats, token_counts
+import corpus_pipeline
+from nestsearch.llm import decontaminate, fingerprints, jaccard_join, language, packing, quality, repeats, secrets, token_counts
 
 
 def queries() -> dict:
     return {
         "op1_token_counts": token_counts.query,
         "op2_language_id": language.query,
+        "op4_ngram_jaccard_join": jaccard_join.query,
+        "op5_secret_scans": secrets.query,
         "op6_benchmark_decontamination": decontaminate.query,
         "op7_quality_classifier": quality.query,
         "op8_phrase_fingerprints": fingerprints.query,
         "op9_packing": packing.query,
         "op10_repeated_windows": repeats.query,
+        "pipeline": corpus_pipeline.run,
     }
 
 
 def oracle_sql() -> dict:
-    return {"op6_benchmark_decontamination": decontaminate.ORACLE}
+    return {"op4_ngram_jaccard_join": jaccard_join.ORACLE, "op6_benchmark_decontamination": decontaminate.ORACLE}

@@ -24,7 +24,7 @@ from nestsearch.llm import common as C
 
 DEPTH = 400
 GRAM = 32
-DIGITS = 4
+DIGITS = 2
 #: Keys that may go to every task (8 bytes each); more are joined by a shuffle.
 MAX_KEYS = 2_000_000
 _PLACE = 28
@@ -76,10 +76,9 @@ def repeated_windows(buffers: list[bytes], left: np.ndarray, group: np.ndarray,
     cls = C.mix(group[ctx].astype(np.uint64) * np.uint64(1 << 12) + (left[ctx] - start).astype(np.uint64))
     where = base[ctx] + start
     step = depth // digits
-    for d in range(digits + 1):
-        if d:
-            i = where + (d - 1) * step
-            cls = C.mix(cls * np.uint64(0x9E3779B97F4A7C15) + C.span_hashes(data, i, i + step))
+    for d in range(digits):
+        i = where + d * step
+        cls = C.mix(cls * np.uint64(0x9E3779B97F4A7C15) + C.span_hashes(data, i, i + step))
         _, inverse, count = np.unique(cls, return_inverse=True, return_counts=True)
         stay = count[inverse] > 1
         ctx, start, where, cls = ctx[stay], start[stay], where[stay], cls[stay]
@@ -112,7 +111,7 @@ def remove_repeats(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
     lists = [pa.list_(pa.int64())] * 3
 
     def first_pass(batches):
-        for batch, data, off in C.chunks(batches):
+        for batch, data, off in C.chunks(batches, limit=1 << 20):
             pos, h = anchors(data, off, depth)
             lo, hi, doc = surroundings(pos, off, depth)
             around = C.mix(C.span_hashes(data, lo, hi) + (pos - lo).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
@@ -137,13 +136,14 @@ def remove_repeats(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
     def cut_out(batches):
         for batch in batches:
             out: list[list] = [[], [], [], [], []]
-            for k, text, at in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
+            for i in range(batch.num_rows):
+                k, text, at = (batch.column(j)[i].as_py() for j in range(3))
                 raw = text.encode()
                 for x in at:
                     lo = max(0, x["pos"] - (depth - GRAM))
                     for c, v in zip(out, (x["anchor"], k, lo, x["pos"] - lo, raw[lo : x["pos"] + depth]), strict=True):
                         c.append(v)
-                if len(out[0]) > 4000:
+                if len(out[0]) > 2000:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, [pa.int64()] * 4 + [pa.binary()], strict=True)], ["anchor", "k", "lo", "left", "bytes"])
                     out = [[], [], [], [], []]
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, [pa.int64()] * 4 + [pa.binary()], strict=True)], ["anchor", "k", "lo", "left", "bytes"])
@@ -167,7 +167,7 @@ def remove_repeats(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
             held = pa.concat_tables(waiting)
             # the last group may go on in the next batch
             col = held.column("anchor").to_numpy()
-            if held.num_rows >= 4000 and col[0] != col[-1]:
+            if held.num_rows >= 2000 and col[0] != col[-1]:
                 to = int(np.flatnonzero(col != col[-1])[-1]) + 1
                 yield solve(held.slice(0, to))
                 waiting = [held.slice(to)]
@@ -180,7 +180,8 @@ def remove_repeats(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
     def strike(batches):
         for batch in batches:
             out: list[list] = [[], [], [], []]
-            for k, text, spans in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
+            for i in range(batch.num_rows):
+                k, text, spans = (batch.column(j)[i].as_py() for j in range(3))
                 raw, runs = text.encode(), merged([(s["a"], s["b"]) for s in spans])
                 digest, at = hashlib.sha256(), 0
                 for a, b in runs:

@@ -178,44 +178,60 @@ def components(edges: DataFrame) -> DataFrame:
     return C.saved(roots.unionByName(roots.select(F.col("root").alias("k"), "root").distinct()))
 
 
-def _verified(pairs: DataFrame, info: DataFrame, docs: DataFrame, width: int) -> DataFrame:
-    """The pairs (a, b) that link, on whole sets; the parity bits rule out most others before sets are sent."""
+def packed(v: np.ndarray) -> bytes:
+    """A sorted set's leading 40 bits, as steps of four bytes where they fit."""
+    top = v >> np.uint64(24)
+    steps = np.diff(top, prepend=np.uint64(0))
+    return b"1" + steps.astype(np.uint32).tobytes() if steps.max(initial=0) < 1 << 32 else b"0" + top.tobytes()
+
+
+def unpacked(raw: bytes) -> np.ndarray:
+    return np.cumsum(np.frombuffer(raw, np.uint32, offset=1), dtype=np.uint64) if raw[:1] == b"1" else np.frombuffer(raw[1:], np.uint64)
+
+
+def _near(pairs: DataFrame, info: DataFrame) -> DataFrame:
+    """Pairs that sizes and parity bits don't rule out: |x ^ y| <= (|x| + |y|) (1 - t) / (1 + t) if x, y link."""
     side = lambda x: info.select(F.col("k").alias(x), F.col("n").alias(f"n_{x}"), F.col("bits").alias(f"bits_{x}"))
     differ = F.aggregate(F.zip_with("bits_a", "bits_b", lambda x, y: F.bit_count(x.bitwiseXOR(y)).cast("long")), F.lit(0).cast("long"), lambda s, x: s + x)
     sizes = (SHARE * F.col("n_a") <= OF * F.col("n_b")) & (SHARE * F.col("n_b") <= OF * F.col("n_a"))
-    # |x ^ y| <= (|x| + |y|) (1 - t) / (1 + t)
-    near = C.saved(pairs.join(side("a"), "a").join(side("b"), "b").filter(sizes & ((OF + SHARE) * differ <= (OF - SHARE) * (F.col("n_a") + F.col("n_b")))).select("a", "b"))
-    keys = C.saved(near.select(F.col("a").alias("k")).unionByName(near.select(F.col("b").alias("k"))).distinct().join(info.select("k", F.col("doc").alias("doc_id")), "k"))
-    ids = keys.select("doc_id")
-
-    def run(batches):
-        for batch, data, off in C.chunks(batches):
-            sets = shingle_sets(data, off, width)
-            yield pa.RecordBatch.from_arrays([pa.array([key_of(v) for v in sets], pa.int64()), pa.array([v.tobytes() for v in sets], pa.binary())], ["k", "v"])
-
-    texts = docs.join(F.broadcast(ids) if keys.count() <= MAX_KEYS else ids, "doc_id", "left_semi")
-    sets = texts.mapInArrow(run, "k long, v binary").join(keys.select("k"), "k", "left_semi").dropDuplicates(["k"])
-    sets = C.saved(sets)
-    spread = near.groupBy("a").agg((F.floor(F.count(F.lit(1)) / HUB) + 1).cast("int").alias("cells"))
-    hubs = spread.join(sets.withColumnRenamed("k", "a"), "a").select("a", F.explode(F.sequence(F.lit(0), F.col("cells") - 1)).alias("cell"), F.lit(None).cast("long").alias("b"), "v")
-    others = near.join(spread, "a").join(sets.withColumnRenamed("k", "b"), "b").select("a", F.pmod(F.hash("b"), F.col("cells")).cast("int").alias("cell"), "b", "v")
+    return pairs.join(side("a"), "a").join(side("b"), "b").filter(sizes & ((OF + SHARE) * differ <= (OF - SHARE) * (F.col("n_a") + F.col("n_b")))).select("a", "b")
+
+
+def _verified(near: DataFrame, info: DataFrame, docs: DataFrame, width: int) -> DataFrame:
+    """The pairs (a, b) that link, on whole sets.  A set goes to the cells of its partners once, in one shuffle."""
+    spread = C.saved(near.groupBy("a").agg((F.floor(F.count(F.lit(1)) / HUB) + 1).cast("int").alias("cells")))
+    hubs = spread.select(F.col("a").alias("k"), "a", F.explode(F.sequence(F.lit(0), F.col("cells") - 1)).alias("cell"), F.lit(None).cast("long").alias("b"))
+    others = near.join(spread, "a").select(F.col("b").alias("k"), "a", F.pmod(F.hash("b"), F.col("cells")).cast("int").alias("cell"), "b")
+    to = C.saved(hubs.unionByName(others).groupBy("k").agg(F.collect_list(F.struct("a", "cell", "b")).alias("to")).join(info.select("k", F.col("doc").alias("doc_id")), "k"))
+    few = near.count() <= MAX_KEYS
+
+    def send(batches):
+        for batch, data, off in C.chunks(batches, limit=1 << 20):
+            out: list[list] = [[], [], [], []]
+            for i, v in enumerate(shingle_sets(data, off, width)):
+                if key_of(v) == batch.column(2)[i].as_py():
+                    raw = packed(v)
+                    for x in batch.column(3)[i].as_py():
+                        for c, y in zip(out, (x["a"], x["cell"], x["b"], raw), strict=True):
+                            c.append(y)
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, (pa.int64(), pa.int32(), pa.int64(), pa.binary()), strict=True)], ["a", "cell", "b", "v"])
 
     def compare(batches):
         hub, mine = None, None
         for batch in batches:
-            out = [[], []]
-            for a, b, v in zip(batch.column(0).to_pylist(), batch.column(2).to_pylist(), batch.column(3).to_pylist(), strict=True):
-                v = np.frombuffer(v, np.uint64)
+            out: list[list] = [[], []]
+            for i in range(batch.num_rows):
+                a, b, v = (batch.column(j)[i].as_py() for j in (0, 2, 3))
                 if b is None:
-                    hub, mine = a, v
-                elif linked(mine, v):
-                    assert a == hub
+                    hub, mine = a, unpacked(v)
+                elif hub == a and linked(mine, unpacked(v)):
                     out[0].append(a)
                     out[1].append(b)
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in out], ["a", "b"])
 
+    sent = docs.join(F.broadcast(to) if few else to, "doc_id").select("doc_id", "text", "k", "to").mapInArrow(send, "a long, cell int, b long, v binary")
     n = C.partitions(docs.sparkSession)
-    return C.saved(hubs.unionByName(others).repartition(n, "a", "cell").sortWithinPartitions("a", "cell", F.col("b").asc_nulls_first()).mapInArrow(compare, "a long, b long"))
+    return C.saved(sent.repartition(n, "a", "cell").sortWithinPartitions("a", "cell", F.col("b").asc_nulls_first()).mapInArrow(compare, "a long, b long").distinct())
 
 
 def near_duplicates(docs: DataFrame, width: int = WIDTH) -> DataFrame:
@@ -274,16 +290,21 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     found = C.saved(docs.mapInArrow(postings, "bucket int, h binary, k binary, n binary").groupBy("bucket").applyInArrow(lists, "kind int, a long, b long, n long"))
     info = C.saved(rows.groupBy("k").agg(F.min("doc_id").alias("doc"), F.max("n").alias("n"), F.first("bits").alias("bits")))
     tested = C.saved(found.filter("kind = 0").select("a", "b").distinct())
-    links = _verified(tested, info, docs, width)
+    near = C.saved(_near(tested, info))
+    stars_of = C.saved(near.groupBy("b").agg(F.min("a").alias("a")).select("a", "b"))
+    links = _verified(stars_of, info, docs, width)
     labels = components(links)
-    open_lists = found.filter("kind = 1").select(F.col("a").alias("g"), F.col("b").alias("k"), "n").distinct().join(labels, "k", "left").withColumn("root", F.coalesce("root", "k"))
-    split = C.saved(open_lists.groupBy("g").agg(F.min("root").alias("lo"), F.max("root").alias("hi")).filter("lo <> hi").select("g").join(open_lists, "g"))
-    x = split.select("g", F.col("k").alias("a"), F.col("n").alias("na"), F.col("root").alias("ra"))
-    y = split.select("g", F.col("k").alias("b"), F.col("n").alias("nb"), F.col("root").alias("rb"))
+    rooted = lambda df, x: df.join(labels.select(F.col("k").alias(x), F.col("root").alias(f"r{x}")), x, "left").withColumn(f"r{x}", F.coalesce(f"r{x}", x))
+    # candidates and lists that still meet several components
+    left_over = rooted(rooted(near.join(stars_of, ["a", "b"], "left_anti"), "a"), "b").filter("ra <> rb").select("a", "b")
+    open_lists = rooted(found.filter("kind = 1").select(F.col("a").alias("g"), "b", "n").distinct(), "b")
+    split = C.saved(open_lists.groupBy("g").agg(F.min("rb").alias("lo"), F.max("rb").alias("hi")).filter("lo <> hi").select("g").join(open_lists, "g"))
+    x = split.select("g", F.col("b").alias("a"), F.col("n").alias("na"), F.col("rb").alias("ra"))
+    y = split.select("g", "b", F.col("n").alias("nb"), "rb")
     ordered = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
     across = x.join(y, "g").filter((F.col("ra") != F.col("rb")) & ordered & (SHARE * F.col("nb") <= OF * F.col("na"))).select("a", "b").distinct()
-    more = _verified(across.join(tested, ["a", "b"], "left_anti"), info, docs, width)
-    labels = components(links.unionByName(more))
+    rest = C.saved(left_over.unionByName(_near(across.join(tested, ["a", "b"], "left_anti"), info)))
+    labels = components(links.unionByName(_verified(rest, info, docs, width)))
     least = labels.join(info.select("k", "doc"), "k").groupBy("root").agg(F.min("doc").alias("least"))
     of_set = info.select("k", "doc").join(labels.join(least, "root").select("k", "least"), "k", "left").select("k", F.coalesce("least", "doc").alias("component"))
     return rows.select("doc_id", "k", F.col("n").alias("n_shingles")).join(of_set, "k").select("doc_id", "n_shingles", F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.col("component")).alias("component_id"))

@@ -3,13 +3,14 @@
 from __future__ import annotations
 
 import corpus_pipeline
-from nestsearch.llm import decontaminate, fingerprints, jaccard_join, language, packing, quality, repeats, secrets, token_counts
+from nestsearch.llm import decontaminate, fingerprints, jaccard_join, language, lm_scoring, packing, quality, repeats, secrets, token_counts
 
 
 def queries() -> dict:
     return {
         "op1_token_counts": token_counts.query,
         "op2_language_id": language.query,
+        "op3_lm_scoring": lm_scoring.query,
         "op4_ngram_jaccard_join": jaccard_join.query,
         "op5_secret_scans": secrets.query,
         "op6_benchmark_decontamination": decontaminate.query,

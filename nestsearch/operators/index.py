@@ -71,7 +71,9 @@ def neighbours(lists: DataFrame, probes: DataFrame) -> DataFrame:
     w = Window.partitionBy("term").orderBy("doc_id", "path", "probe")
     entry = F.when(F.col("probe") == 0, F.struct("doc_id", "path"))
     before = F.last(entry, True).over(w.rowsBetween(Window.unboundedPreceding, -1))
-    after = F.first(entry, True).over(w.rowsBetween(1, Window.unboundedFollowing))
+    # the same sweep backwards: a frame that grows at its far end would cost a pass for each row
+    back = Window.partitionBy("term").orderBy(F.col("doc_id").desc(), F.col("path").desc(), F.col("probe").desc())
+    after = F.last(entry, True).over(back.rowsBetween(Window.unboundedPreceding, -1))
     x = both.select("term", "doc_id", "path", "probe", before.alias("lo"), after.alias("hi")).filter("probe = 1")
     shared = lambda e: F.when(F.col(f"{e}.doc_id") == F.col("doc_id"), F.size(N.lcp(F.col("path"), F.col(f"{e}.path")))).otherwise(0)
     return x.select("term", "doc_id", "path", "lo", "hi", F.greatest(F.coalesce(shared("lo"), F.lit(0)), F.coalesce(shared("hi"), F.lit(0))).alias("shared"))

@@ -73,8 +73,9 @@ def key_of(v: np.ndarray) -> int:
 
 
 def parity(v: np.ndarray) -> np.ndarray:
-    """1024 parity bits; two sets differ in at least as many elements as their bits do."""
-    return np.packbits((np.bincount((v >> np.uint64(20)).astype(np.int64) & 1023, minlength=1024) & 1).astype(np.uint8)).view(np.int64)
+    """1024 or more parity bits, as many as elements; two sets differ in at least as many elements as their bits do."""
+    m = 1 << max(10, (len(v) - 1).bit_length())
+    return np.packbits((np.bincount((v >> np.uint64(20)).astype(np.int64) & (m - 1), minlength=m) & 1).astype(np.uint8)).view(np.int64)
 
 
 def boundary(mean_list: float, most: int = 64) -> int:
@@ -192,7 +193,10 @@ def unpacked(raw: bytes) -> np.ndarray:
 def _near(pairs: DataFrame, info: DataFrame) -> DataFrame:
     """Pairs that sizes and parity bits don't rule out: |x ^ y| <= (|x| + |y|) (1 - t) / (1 + t) if x, y link."""
     side = lambda x: info.select(F.col("k").alias(x), F.col("n").alias(f"n_{x}"), F.col("bits").alias(f"bits_{x}"))
-    differ = F.aggregate(F.zip_with("bits_a", "bits_b", lambda x, y: F.bit_count(x.bitwiseXOR(y)).cast("long")), F.lit(0).cast("long"), lambda s, x: s + x)
+    xor = lambda x, y: x.bitwiseXOR(y)
+    # sizes within 3 : 4 are one doubling apart at most; the halves of the longer bits fold into the shorter's
+    fold = lambda x, y: F.when(F.size(x) > F.size(y), F.zip_with(F.slice(x, F.lit(1), F.size(y)), F.slice(x, F.size(y) + 1, F.size(y)), xor)).otherwise(F.col(x))
+    differ = F.aggregate(F.zip_with(fold("bits_a", "bits_b"), fold("bits_b", "bits_a"), lambda x, y: F.bit_count(x.bitwiseXOR(y)).cast("long")), F.lit(0).cast("long"), lambda s, x: s + x)
     sizes = (SHARE * F.col("n_a") <= OF * F.col("n_b")) & (SHARE * F.col("n_b") <= OF * F.col("n_a"))
     return pairs.join(side("a"), "a").join(side("b"), "b").filter(sizes & ((OF + SHARE) * differ <= (OF - SHARE) * (F.col("n_a") + F.col("n_b")))).select("a", "b")
 

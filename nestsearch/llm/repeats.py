@@ -160,14 +160,12 @@ def remove_repeats(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
             i, a, b = repeated_windows(t.column("bytes").to_pylist(), t.column("left").to_numpy(), np.unique(t.column("anchor").to_numpy(), return_inverse=True)[1], depth)
             return pa.RecordBatch.from_arrays([pa.array(k[i]), pa.array(lo[i] + a), pa.array(lo[i] + b)], ["k", "a", "b"])
 
-        for batch in batches:
-            if not batch.num_rows:
-                continue
+        for batch in (b.slice(at, 1000) for b in batches for at in range(0, b.num_rows, 1000)):
             waiting.append(pa.Table.from_batches([batch]))
             held = pa.concat_tables(waiting)
             # the last group may go on in the next batch
             col = held.column("anchor").to_numpy()
-            if held.num_rows >= 2000 and col[0] != col[-1]:
+            if held.num_rows >= 1000 and col[0] != col[-1]:
                 to = int(np.flatnonzero(col != col[-1])[-1]) + 1
                 yield solve(held.slice(0, to))
                 waiting = [held.slice(to)]

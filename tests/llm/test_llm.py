@@ -52,6 +52,31 @@ def test_repeats_match_brute_force(docs):
     assert got[3] == got[4] == len(TEXTS[3]) and got[7] == 3000 and got[0] == got[5] == 0
 
 
+def test_repeats_match_every_window(spark):
+    """Random texts of few symbols with shared passages, copies, overlaps and edits, against a count of all windows."""
+    import hashlib
+    from collections import Counter
+
+    rng, depth = np.random.default_rng(5), repeats.DEPTH
+    word = lambda n: "".join(rng.choice(list("ab c\u00e9"), n))
+    shared, line, period = word(900), word(60), word(37)
+    texts = [word(int(rng.integers(0, 300))) + shared[int(rng.integers(0, 400)) : int(rng.integers(420, 900))] + word(int(rng.integers(0, 300))) for _ in range(30)]
+    texts += [word(150) + line + word(500) for _ in range(40)] + [period * 40, period * 15 + "x" + period * 15, shared, shared, shared[:-1] + "z", shared[200:], None, "", shared[:399]]
+    raw = [(t or "").encode() for t in texts]
+    seen = Counter(x[i : i + depth] for x in raw for i in range(len(x) - depth + 1))
+    want = {}
+    for d, x in enumerate(raw):
+        gone = np.zeros(len(x) + 1, bool)
+        for i in range(len(x) - depth + 1):
+            if seen[x[i : i + depth]] > 1:
+                gone[i : i + depth] = True
+        kept = np.frombuffer(x, np.uint8)[~gone[:-1]].tobytes()
+        want[d] = (len(x), int(gone.sum()), int((gone[:-1] & ~np.concatenate(([False], gone[:-1]))[:-1]).sum()), hashlib.sha256(kept).hexdigest())
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in repeats.remove_repeats(df).collect()}
+    assert got == want
+
+
 def test_phrase_positions(docs):
     idx = decontaminate.build_index(docs)
     hits = decontaminate.search_index(idx, ["quick brown"]).filter("doc_id = 3").count()

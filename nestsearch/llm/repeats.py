@@ -3,11 +3,12 @@
 Suffixes are ordered through their first ``DEPTH`` bytes only.  The most significant digit is the content of
 the window's anchor: the least-hashed ``GRAM``-byte string among those that start in the window (leftmost on
 ties).  Equal windows have equal anchors at equal offsets, so a suffix whose anchor occurs once falls out
-in the first pass.  Where all surroundings are equal no further digit is needed.  The next digits split the suffixes
-around an anchor by blocks of offsets, ``WIDTHS`` a pass: the bytes that all windows of a block share are
-its digit, singletons leave, equal surroundings are settled, and one of each kind goes on.  The groups left are
-exactly the repeated windows; digits are compared by 64-bit names.  Every pass is a pre-aggregated count by
-(class, surroundings), so no class, however common, is held by one task.
+in the first pass.  Where all surroundings are equal no further digit is needed.  The suffixes around an anchor
+of at most ``HOT`` kinds of surroundings are sorted in one task by (offset, then ``DIGITS`` digits of DEPTH / DIGITS
+bytes), singletons leaving at each pass.  A more common anchor is never held by one task: passes split its
+suffixes by blocks of ``WIDTHS`` offsets, the bytes that all windows of a block share are the digit, equal
+surroundings are settled and one of each kind goes on; each pass is a pre-aggregated count.  Both ways are exact.
+The groups left are exactly the repeated windows; digits are compared by 64-bit names.
 
 A text that occurs more than once and has DEPTH bytes is covered whole.  Null or empty text: nothing removed.
 Repeated rows count as copies of each other.  Null doc_id: kept as null.
@@ -26,8 +27,11 @@ from nestsearch.llm import common as C
 
 DEPTH = 400
 GRAM = 32
+DIGITS = 2
+#: Anchors with more kinds of surroundings are split over tasks by blocks of offsets.
+HOT = 1000
 #: Offsets a block, pass by pass; the last pass names single windows.
-WIDTHS = (48, 1)
+WIDTHS = (64, 8, 1)
 #: Keys that may go to every task (8 bytes each); more are joined by a shuffle.
 MAX_KEYS = 2_000_000
 _PLACE = 28
@@ -67,6 +71,32 @@ def surroundings(pos: np.ndarray, off: np.ndarray, depth: int = DEPTH, gram: int
     return np.maximum(off[doc], pos - (depth - gram)), np.minimum(off[doc + 1], pos + depth), doc
 
 
+def repeated_windows(buffers: list[bytes], left: np.ndarray, group: np.ndarray, depth: int = DEPTH, gram: int = GRAM, digits: int = DIGITS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Radix passes over the suffixes around anchors: (context, first start, last start + depth) of repeated runs."""
+    data = np.frombuffer(b"".join(buffers), np.uint8)
+    size = np.array([len(b) for b in buffers], np.int64)
+    base = np.concatenate(([0], np.cumsum(size)[:-1]))
+    first = np.maximum(0, left + gram - depth)
+    n = np.maximum(0, np.minimum(left, size - depth) - first + 1)
+    ctx = np.repeat(np.arange(len(buffers)), n)
+    start = C.ragged(n, first)
+    cls = C.mix(group[ctx].astype(np.uint64) * np.uint64(1 << 12) + (left[ctx] - start).astype(np.uint64))
+    where = base[ctx] + start
+    step = depth // digits
+    for d in range(digits):
+        i = where + d * step
+        cls = C.mix(cls * np.uint64(0x9E3779B97F4A7C15) + C.span_hashes(data, i, i + step))
+        _, inverse, count = np.unique(cls, return_inverse=True, return_counts=True)
+        stay = count[inverse] > 1
+        ctx, start, where, cls = ctx[stay], start[stay], where[stay], cls[stay]
+        if not len(cls):
+            return ctx, start, start
+    new = np.concatenate(([True], (ctx[1:] != ctx[:-1]) | (start[1:] != start[:-1] + 1)))
+    run = np.flatnonzero(new)
+    end = np.append(run[1:], len(ctx)) - 1
+    return ctx[run], start[run], start[end] + depth
+
+
 def refined(data: np.ndarray, off: np.ndarray, doc: np.ndarray, g: np.ndarray, pos: np.ndarray, lo: np.ndarray, hi: np.ndarray, width: int, depth: int = DEPTH):
     """One digit further: offsets lo to hi before an anchor, in blocks of ``width``.
 
@@ -121,6 +151,51 @@ def _next_digit(texts: DataFrame, asked: DataFrame, width: int, depth: int) -> D
     return picked.join(per_text, "k").select("k", "text", "at").mapInArrow(split, "g long, around long, k long, a long, b long, pos long, lo long, hi long")
 
 
+def _radix_around(texts: DataFrame, asked: DataFrame, depth: int) -> DataFrame:
+    """Repeated runs (k, a, b) around anchors of at most ``HOT`` kinds of surroundings, whole groups in a task."""
+
+    def cut_out(batches):
+        for batch in batches:
+            out: list[list] = [[], [], [], [], []]
+            for i in range(batch.num_rows):
+                k, text, at = (batch.column(j)[i].as_py() for j in range(3))
+                raw = text.encode()
+                for x in at:
+                    lo = max(0, x["pos"] - (depth - GRAM))
+                    for c, v in zip(out, (x["g"], k, lo, x["pos"] - lo, raw[lo : x["pos"] + depth]), strict=True):
+                        c.append(v)
+                if len(out[0]) > 2000:
+                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, [pa.int64()] * 4 + [pa.binary()], strict=True)], ["anchor", "k", "lo", "left", "bytes"])
+                    out = [[], [], [], [], []]
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(out, [pa.int64()] * 4 + [pa.binary()], strict=True)], ["anchor", "k", "lo", "left", "bytes"])
+
+    def radix(batches):
+        waiting: list[pa.Table] = []
+
+        def solve(t: pa.Table):
+            t = t.combine_chunks()
+            k, lo = (t.column(i).to_numpy() for i in ("k", "lo"))
+            i, a, b = repeated_windows(t.column("bytes").to_pylist(), t.column("left").to_numpy(), np.unique(t.column("anchor").to_numpy(), return_inverse=True)[1], depth)
+            return pa.RecordBatch.from_arrays([pa.array(k[i]), pa.array(lo[i] + a), pa.array(lo[i] + b)], ["k", "a", "b"])
+
+        for batch in (b.slice(at, 1000) for b in batches for at in range(0, b.num_rows, 1000)):
+            waiting.append(pa.Table.from_batches([batch]))
+            held = pa.concat_tables(waiting)
+            # the last group may go on in the next batch
+            col = held.column("anchor").to_numpy()
+            if held.num_rows >= 1000 and col[0] != col[-1]:
+                to = int(np.flatnonzero(col != col[-1])[-1]) + 1
+                yield solve(held.slice(0, to))
+                waiting = [held.slice(to)]
+        if waiting:
+            yield solve(pa.concat_tables(waiting))
+
+    per_text = asked.groupBy("k").agg(F.collect_list(F.struct("g", "pos")).alias("at"))
+    picked = _restricted(texts, asked.select("k").distinct()).groupBy("k").agg(F.first("text").alias("text"))
+    contexts = picked.join(per_text, "k").select("k", "text", "at").mapInArrow(cut_out, "anchor long, k long, lo long, left long, bytes binary")
+    return contexts.repartition(C.partitions(texts.sparkSession), "anchor").sortWithinPartitions("anchor").mapInArrow(radix, "k long, a long, b long")
+
+
 def remove_repeats(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256 of each row."""
     keyed = C.docs_of(docs).select("doc_id", "text", F.xxhash64(F.coalesce("text", F.lit(""))).alias("k"))
@@ -146,7 +221,9 @@ def remove_repeats(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
     common = same.filter("n > 1").select("anchor", "around")
     whole = seen.join(common, ["anchor", "around"]).select("k", F.greatest(F.lit(0).cast("long"), F.col("pos") - (depth - GRAM)).alias("a"), F.least("n_bytes", F.col("pos") + depth).alias("b")).filter(F.col("b") - F.col("a") >= depth)
     texts = keyed.select("k", "text")
-    asked = C.saved(same.join(groups.filter("kinds > 1 AND rarest = 1").select("anchor"), "anchor").select(F.col("anchor").alias("g"), F.col("rep.k").alias("k"), F.col("rep.pos").alias("pos"), F.lit(0).cast("long").alias("lo"), F.lit(depth - GRAM).cast("long").alias("hi")))
+    wanted = C.saved(same.join(groups.filter("kinds > 1 AND rarest = 1").select("anchor", "kinds"), "anchor").select("kinds", F.col("anchor").alias("g"), F.col("rep.k").alias("k"), F.col("rep.pos").alias("pos"), F.lit(0).cast("long").alias("lo"), F.lit(depth - GRAM).cast("long").alias("hi")))
+    whole = whole.unionByName(_radix_around(texts, wanted.filter(F.col("kinds") <= HOT), depth))
+    asked = wanted.filter(F.col("kinds") > HOT).drop("kinds")
     for width in WIDTHS:
         digit = C.saved(_next_digit(texts, asked, width, depth))
         kinds = digit.groupBy("g", "around").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("k", "pos", "lo", "hi")).alias("rep"))

@@ -52,7 +52,8 @@ def test_repeats_match_brute_force(docs):
     assert got[3] == got[4] == len(TEXTS[3]) and got[7] == 3000 and got[0] == got[5] == 0
 
 
-def test_repeats_match_every_window(spark):
+@pytest.mark.parametrize("hot", [0, 1000])
+def test_repeats_match_every_window(spark, monkeypatch, hot):
     """Random texts of few symbols with shared passages, copies, overlaps and edits, against a count of all windows."""
     import hashlib
     from collections import Counter
@@ -72,6 +73,7 @@ def test_repeats_match_every_window(spark):
                 gone[i : i + depth] = True
         kept = np.frombuffer(x, np.uint8)[~gone[:-1]].tobytes()
         want[d] = (len(x), int(gone.sum()), int((gone[:-1] & ~np.concatenate(([False], gone[:-1]))[:-1]).sum()), hashlib.sha256(kept).hexdigest())
+    monkeypatch.setattr(repeats, "HOT", hot)
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = {r["doc_id"]: (r["n_bytes"], r["n_removed"], r["n_spans"], r["kept_sha256"]) for r in repeats.remove_repeats(df).collect()}
     assert got == want

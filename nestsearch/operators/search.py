@@ -119,7 +119,8 @@ def top(results: DataFrame, m: int) -> DataFrame:
 
 def shown(results: DataFrame) -> DataFrame:
     """Comparable output: dotted ids and rounded scores."""
-    r = lambda c: F.round(c, 9).alias(c)
+    # in binary, as other engines round: round() goes through decimal digits and parts from them at ties
+    r = lambda c: (F.floor(F.col(c) * 1e9 + 0.5) / 1e9).alias(c)
     return results.select(N.dewey_str(F.col("doc_id"), F.col("path")).alias("dewey"), r("first_factor"), F.col("window").cast("long").alias("window"), r("score"))
 
 

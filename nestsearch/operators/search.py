@@ -96,7 +96,9 @@ def scored(postings: DataFrame, terms: list[str], decay: float = 0.9, combine: s
         pos = per.select("doc_id", "home", F.explode("t").alias("t")).select("doc_id", "home", "t.no", F.explode("t.ps").alias("pos"))
         per = per.join(smallest_window(pos, ["doc_id", "home"], n), ["doc_id", "home"])
         p = F.greatest(F.lit(0.0), F.least(F.lit(1.0), proximity(F.col("window"), F.lit(n))))
-    return per.withColumn("proximity", p).select("doc_id", F.col("home").alias("path"), "first_factor", "window", "proximity", (F.col("first_factor") * F.col("proximity")).alias("score"))
+    # the product first, as in the aggregate form: one rounding less where the quotient is not exact
+    score = F.col("first_factor") * float(n) / F.col("window") if proximity == "window" else F.col("first_factor") * F.col("proximity")
+    return per.withColumn("proximity", p).select("doc_id", F.col("home").alias("path"), "first_factor", "window", "proximity", score.alias("score"))
 
 
 def any_of(postings: DataFrame, terms: list[str]) -> DataFrame:

@@ -1,6 +1,6 @@
 """Operator 5 [native]: secret scans with a random forest over findings, DataFrame functions only.
 
-Candidates are runs of 16 or more token characters with a digit.  Each has features of its length, its character
+Candidates are runs of 16 or more token characters, with up to two '=' only as trailing padding.  Each has features of its length, its character
 classes and their transitions, its coverage by dictionary words, path-like surroundings and the neighbouring
 words.  A random forest, trained on labelled findings, tells secrets from look-alikes (digests, identifiers,
 numbers, paths); its trees are turned into one SQL expression, so scanning and redaction are projections.
@@ -15,14 +15,14 @@ from pyspark.sql import functions as F
 
 from nestsearch.llm import common as C
 
-CANDIDATE = r"(?<![A-Za-z0-9_+/=-])(?=[A-Za-z_+/-]*[0-9])[A-Za-z0-9_+/-]{16,}={0,2}"
+CANDIDATE = r"(?<![A-Za-z0-9_+/-])[A-Za-z0-9_+/-]{16,}(?:={1,2}(?![A-Za-z0-9_+/=-]))?"
 LEFT, RIGHT = 40, 12
 REDACTED = "[SECRET]"
 #: Words that identifiers and paths are made of, and words that stand next to secrets or look-alikes.
 WORDS = "account address article asset author backup build cache change class client commit config content count country create data date default delete detail device document download error event export false field file filter final first format group handler height image import index info input item label large last layout length level line link list local main manager max menu message method min model module month name new node note number object offset old option order output page parent path photo post price primary product profile public query read record release report request result role root row sample schema script search section server service session setting size small source start state status step story style summary system table test text thumb time title total true type update upload user value version video view week width window word year".split()
 SECRET_WORDS = "(token|secret|passw(or)?d|pwd|api.?key|apikey|auth|authorization|bearer|credential|private.?key|access.?key|client.?secret)"
 PLAIN_WORDS = "(sha1|sha256|sha|md5|commit|digest|checksum|uuid|guid|hash|etag|order|phone|tel|card|iban|isbn|invoice|tracking|serial|revision|version|id|no|nr|ref)"
-FEATURES = ("size", "digits", "uppers", "lowers", "marks", "turns", "kinds", "hexes", "worded", "pathlike", "secretword", "plainword", "assigned", "quoted")
+FEATURES = ("size", "digits", "uppers", "lowers", "marks", "turns", "kinds", "hexes", "worded", "pathlike", "secretword", "plainword", "assigned", "quoted", "named")
 TREES, DEPTH, FINDINGS, CUT = 15, 6, 6000, 0.5
 
 
@@ -42,11 +42,12 @@ def feature_columns(c: Column, left: Column, right: Column) -> dict[str, Column]
         "kinds": F.size(F.array_distinct(F.split(c, ""))) / size,
         "hexes": flag(c.rlike("^([0-9a-f]+|[0-9A-F]+)$")),
         "worded": F.lit(1.0) - F.length(F.regexp_replace(F.lower(c), "(" + "|".join(WORDS) + ")", "")) / size,
-        "pathlike": flag(near.rlike(r"(://[^\s]*|[/\\.])$") | right.rlike(r"^[/.][a-z]") | c.contains("/")),
+        "pathlike": flag(near.rlike(r"(://[^\s?]*|[/\\.])$") | right.rlike(r"^[/.][a-z]") | c.contains("/")),
         "secretword": flag(near.rlike(SECRET_WORDS + r"[^a-z]{0,6}$")),
         "plainword": flag(near.rlike("(^|[^a-z])" + PLAIN_WORDS + r"[^a-z]{0,6}$")),
         "assigned": flag(left.rlike(r"[=:]\s*[\"']?$")),
         "quoted": flag(left.rlike("[\"']$") & right.rlike("^[\"']")),
+        "named": flag(right.rlike("^[\"']?\\s*[:=]")),
     }
 
 
@@ -78,6 +79,22 @@ def labelled_findings(spark: SparkSession, rows: int = FINDINGS) -> DataFrame:
         (0, hexed.substr(F.lit(1), length("k", 24, 40)), prose, F.lit(" ")),
         (0, F.concat(word("w8"), word("w9"), word("w10"), (i % 9).cast("string"), F.lit("and"), word("w11")), F.concat(prose, secret, pick("s12", " for ", " of ", " named ")), F.lit(" ")),
     ]
+    letters, low = F.regexp_replace(mixed, "[0-9]", ""), F.translate(salt("z"), "0123456789", "ghijkmnprs")
+    env = F.concat_ws("_", F.upper(word("e1")), F.upper(word("e2")), pick("e3", "KEY", "TOKEN", "SECRET", "PASSWORD", "NAME", "PATH"))
+    stem = lambda s: F.translate(salt(s).substr(1, 5), "0123456789", "eaionrstlu")
+    joined = lambda by, first, *rest: F.concat(word(first), *[x for s in rest for x in (pick(by, "_", "-", "/"), word(s))])
+    key = pick("env", "AWS_SECRET_ACCESS_KEY", "API_KEY", "DB_PASSWORD", "CLIENT_SECRET", "AUTH_TOKEN")
+    kinds += [
+        (1, F.base64(F.unhex(salt("q"))).substr(F.lit(1), length("q1", 24, 43)), F.concat(prose, pick("q2", "export ", "", "- "), key, pick("q3", "=", "=", ": ", " = "), quote), quote),
+        (1, mixed.substr(F.lit(1), length("u", 16, 40)), F.concat(pick("u1", "https://example.com/", "https://api.example.com/", "/"), word("u2"), pick("u3", "?", "?id=7&"), secret, F.lit("=")), pick("u4", "", "&page=2", " ", "#top")),
+        (1, low.substr(F.lit(1), length("u5", 16, 24)), F.concat(prose, secret, sep, quote), quote),
+        (1, letters.substr(F.lit(1), length("u6", 16, 28)), F.concat(prose, secret, sep, quote), quote),
+        (0, env, F.concat(prose, pick("e4", "export ", "", "set ")), F.concat(pick("e5", "=", " = ", ": ", " "), quote, mixed.substr(1, 9))),
+        (0, joined("v0", "v1", "v2", "v3"), F.concat(prose, secret, sep, quote), quote),
+        (0, joined("v4", "v5", "v6", "v7", "v8"), F.concat(prose, word("v9"), pick("vs", "=", " = ", "/", " ", "('")), pick("vr", "", " ", ".", "(", "')")),
+        (0, F.concat(*map(stem, "abcd")), F.concat(prose, pick("w", "", "the ", "die ", "(")), pick("w0", " ", ".", ",", ")")),
+        (0, F.repeat(pick("y", "-", "_", "/", "+", "+-", "x"), length("y1", 16, 60)), F.concat(prose, pick("y2", "", "| ", "= ", "token ")), pick("y3", "", "|", " ")),
+    ]
     n = F.lit(len(kinds))
     choose = lambda k: F.element_at(F.array(*[x[k] if isinstance(x[k], Column) else F.lit(x[k]) for x in kinds]), (i % n + 1).cast("int"))
     shout = F.pmod(F.xxhash64(F.lit("up"), i), F.lit(8)) == 0
@@ -107,7 +124,11 @@ def forest_sql(findings: DataFrame, prefix: str = "", trees: int = TREES, depth:
 def findings_of(text: Column, forest: str) -> Column:
     """An array of (number, candidate, score) of all candidates of a text."""
     pieces, found = F.split(text, CANDIDATE, -1), F.regexp_extract_all(text, F.lit(CANDIDATE), F.lit(0))
-    around = F.transform(found, lambda c, i: F.struct(i.alias("number"), c.alias("candidate"), F.right(F.get(pieces, i), F.lit(LEFT)).alias("left"), F.left(F.get(pieces, i + 1), F.lit(RIGHT)).alias("right")))
+    # the surroundings reach over the neighbouring candidates: a long name before '=' is one itself
+    part = lambda a, i: F.coalesce(F.get(a, i), F.lit(""))
+    left = lambda i: F.right(F.concat(part(found, i - 2), part(pieces, i - 1), part(found, i - 1), F.get(pieces, i)), F.lit(LEFT))
+    right = lambda i: F.left(F.concat(F.get(pieces, i + 1), part(found, i + 1)), F.lit(RIGHT))
+    around = F.transform(found, lambda c, i: F.struct(i.alias("number"), c.alias("candidate"), left(i).alias("left"), right(i).alias("right")))
     described = F.transform(around, lambda x: F.struct(x["number"].alias("number"), x["candidate"].alias("candidate"), F.struct(*[c.alias(k) for k, c in feature_columns(x["candidate"], x["left"], x["right"]).items()]).alias("f")))
     return F.transform(described, lambda x: F.struct(x["number"].alias("number"), x["candidate"].alias("candidate"), _scored(x, forest).alias("score")))
 

@@ -4,11 +4,12 @@ Documents are indexed in blocks: a block holds, for each term, the sorted positi
 postings, with a gap between documents so that no phrase crosses them.  ``build_index`` makes one row
 per block (term hashes, list bounds, positions, document bounds); ``search_index`` answers exact phrases by
 intersecting offset-adjusted lists from the phrase's rarest term, and proximity by merging the
-lists.  The search side (the benchmark) is small by nature; it goes to the tasks as numpy
-arrays only when ``MAX_SEARCH_TERMS`` holds, and in slices of that many terms beyond it.
+lists.  The search side (the benchmark) is small by nature; its distinct windows go to the tasks as numpy arrays, and
+in slices of ``MAX_SEARCH_TERMS`` terms beyond that many: a block is searched for one slice after the other, and
+spans and item ids of all slices are united for each document.
 
 Null or empty text: no words, no hits.  Items without words are no windows.  Repeated document rows: one result
-row each; repeated items count under their ids once each.
+row each; repeated items count under their ids once each.  Items with a null id are windows too and count as one item.
 """
 
 from __future__ import annotations
@@ -36,19 +37,21 @@ def word_terms(data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarra
     return C.span_hashes(low, s, e), C.per_doc(s, off)
 
 
-def windows(items: DataFrame, size: int = WINDOW):
-    """The items' phrases: ids of items, and per phrase its item number and term hashes."""
-    names, number, phrases = [], [], []
-    rows = items.select(F.col("item_id").cast("string").alias("i"), F.col("text").cast("string").alias("t")).dropna().toArrow()
-    for name, text in zip(rows["i"].to_pylist(), rows["t"].to_pylist(), strict=True):
-        raw = np.frombuffer(text.encode(), np.uint8)
-        terms, _ = word_terms(raw, np.array([0, len(raw)]))
-        if len(terms):
-            names.append(name)
-            for k in range(max(1, len(terms) - size + 1)):
-                phrases.append(terms[k : k + size])
-                number.append(len(names) - 1)
-    return names, np.array(number, np.int64), phrases
+def windows(items: DataFrame, size: int = WINDOW) -> DataFrame:
+    """The items' distinct phrases: term hashes (p) and the ids of the items that hold them (owners)."""
+
+    def run(batches):
+        for batch, data, off in C.chunks(batches):
+            terms, bounds = word_terms(data, off)
+            made = set()
+            for name, a, b in zip(batch.column(0).to_pylist(), bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
+                if b > a:
+                    made.update((terms[k : min(k + size, b)].tobytes(), name) for k in range(a, max(a + 1, b - size + 1)))
+            p, i = zip(*made, strict=True) if made else ((), ())
+            yield pa.RecordBatch.from_arrays([pa.array(p, pa.binary()), pa.array(i, pa.string())], ["p", "i"])
+
+    rows = items.select(F.col("item_id").cast("string").alias("i"), F.col("text").cast("string").alias("text")).filter("text IS NOT NULL")
+    return rows.mapInArrow(run, "p binary, i string").groupBy("p").agg(F.transform(F.collect_set(F.struct("i")), lambda x: x["i"]).alias("owners"))
 
 
 def block(doc_ids, data, off, wanted: np.ndarray | None, gap: int):
@@ -117,8 +120,8 @@ def near_hits(terms, bounds, pos, phrase, within: int) -> np.ndarray:
 class Phrases:
     """The distinct phrases, checked at once: by rarest term, then term after term, in one pass."""
 
-    def __init__(self, number: np.ndarray, phrases: list[np.ndarray]):
-        self.number, self.size = number, np.array([len(p) for p in phrases], np.int64)
+    def __init__(self, owners: list[list[str | None]], phrases: list[np.ndarray]):
+        self.owners, self.size = owners, np.array([len(p) for p in phrases], np.int64)
         width = int(self.size.max()) if len(phrases) else 0
         self.terms = np.zeros((len(phrases), width), np.uint64)
         for i, p in enumerate(phrases):
@@ -155,24 +158,25 @@ class Phrases:
         return rows[who], start
 
 
-def _report(found: Phrases, names, ids, n, base, terms, bounds, pos):
-    """The contract's columns for each document of a block."""
-    which, start = found.search(terms, bounds, pos)
-    doc = np.searchsorted(base, start, "right") - 1
-    inside = (start >= 0) & (start - base[doc] + found.size[which] <= n[doc]) if len(start) else np.zeros(0, bool)
-    which, start, doc = which[inside], start[inside], doc[inside]
+def _report(slices, ids, n, base, terms, bounds, pos):
+    """The contract's columns for each document of a block, over all slices of the phrases."""
     total = int(base[-1] + n[-1]) if len(n) else 0
     delta = np.zeros(total + 1, np.int32)
-    np.add.at(delta, start, 1)
-    np.add.at(delta, start + found.size[which], -1)
+    items: dict[int, set[str | None]] = {}
+    for found in slices:
+        which, start = found.search(terms, bounds, pos)
+        doc = np.searchsorted(base, start, "right") - 1
+        inside = (start >= 0) & (start - base[doc] + found.size[which] <= n[doc]) if len(start) else np.zeros(0, bool)
+        which, start, doc = which[inside], start[inside], doc[inside]
+        np.add.at(delta, start, 1)
+        np.add.at(delta, start + found.size[which], -1)
+        for d, w in set(zip(doc.tolist(), which.tolist(), strict=True)):
+            items.setdefault(d, set()).update(found.owners[w])
     covered = (np.cumsum(delta)[:-1] > 0).astype(np.int64) if total else np.zeros(0, np.int64)
     run = np.concatenate(([0], np.cumsum(covered)))
     n_hit = run[np.minimum(base + n, total)] - run[base] if len(n) else np.zeros(0, np.int64)
-    items: dict[int, set[str]] = {}
-    for d, w in zip(doc.tolist(), found.number[which].tolist(), strict=True):
-        items.setdefault(d, set()).add(names[w])
     none = hashlib.sha256(b"").hexdigest()
-    sha = [hashlib.sha256(",".join(sorted(items[d])).encode()).hexdigest() if d in items else none for d in range(len(n))]
+    sha = [hashlib.sha256(",".join(sorted(x for x in items[d] if x is not None)).encode()).hexdigest() if d in items else none for d in range(len(n))]
     n_items = [len(items.get(d, ())) for d in range(len(n))]
     return n_hit, n_items, sha
 
@@ -180,22 +184,54 @@ def _report(found: Phrases, names, ids, n, base, terms, bounds, pos):
 REPORT = "doc_id long, n_words long, n_hit long, n_items long, items_sha256 string, contaminated boolean"
 
 
-def _prepared(items: DataFrame, size: int) -> tuple[list[str], Phrases]:
-    names, number, phrases = windows(items, size)
-    if sum(map(len, phrases)) > MAX_SEARCH_TERMS:
-        raise ValueError(f"the search side has over {MAX_SEARCH_TERMS} terms; search in slices of the items")
-    return names, Phrases(number, phrases)
+def _slices(items: DataFrame, size: int):
+    """The phrases in slices of ``MAX_SEARCH_TERMS`` terms; the driver holds one at a time."""
+    made = C.saved(windows(items, size))
+    few = (made.agg(F.sum(F.octet_length("p"))).first()[0] or 0) <= 8 * MAX_SEARCH_TERMS
+    owners, phrases, terms = [], [], 0
+    for row in made.toArrow().to_pylist() if few else (x.asDict() for x in made.toLocalIterator()):
+        p = np.frombuffer(bytes(row["p"]), np.uint64)
+        if phrases and terms + len(p) > MAX_SEARCH_TERMS:
+            yield Phrases(owners, phrases)
+            owners, phrases, terms = [], [], 0
+        owners.append(row["owners"])
+        phrases.append(p)
+        terms += len(p)
+    yield Phrases(owners, phrases)
+
+
+def _prepared(items: DataFrame, size: int):
+    """A block's report (see ``_report``) as a function of its ids, bytes and offsets."""
+    made, first, sent = _slices(items, size), None, []
+    for found in made:
+        if first is None and not sent:
+            first = found
+            continue
+        if first is not None:
+            sent.append(items.sparkSession.sparkContext.broadcast(first))
+            first = None
+        sent.append(items.sparkSession.sparkContext.broadcast(found))
+
+    def each():
+        for x in sent:
+            yield x.value
+            x.__dict__.pop("_value", None)  # one slice at a time; the next block reads it from the executor's disk
+
+    def report(ids, data, off):
+        ids, n, base, terms, bounds, pos = block(ids, data, off, None if sent else first.wanted, size + 1)
+        return n, *_report(each() if sent else [first], ids, n, base, terms, bounds, pos)
+
+    return report
 
 
 def find_contamination(docs: DataFrame, items: DataFrame, size: int = WINDOW) -> DataFrame:
     """Word and item counts of each document's benchmark windows; blocks are indexed and searched in place."""
-    names, found = _prepared(items, size)
+    report = _prepared(items, size)
 
     def run(batches):
         for batch, data, off in C.chunks(batches):
-            ids, n, base, terms, bounds, pos = block(batch.column(0), data, off, found.wanted, size + 1)
-            n_hit, n_items, sha = _report(found, names, ids, n, base, terms, bounds, pos)
-            yield pa.RecordBatch.from_arrays([ids, pa.array(n), pa.array(n_hit), pa.array(n_items, pa.int64()), pa.array(sha, pa.string()), pa.array(n_hit > 0)], ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"])
+            n, n_hit, n_items, sha = report(batch.column(0), data, off)
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(n_hit), pa.array(n_items, pa.int64()), pa.array(sha, pa.string()), pa.array(n_hit > 0)], ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"])
 
     return C.docs_of(docs).mapInArrow(run, REPORT)
 
@@ -225,12 +261,11 @@ def search_index(index: DataFrame, phrases: list[str], within: int | None = None
 
 def keep_clean(docs: DataFrame, items: DataFrame, size: int = WINDOW) -> DataFrame:
     """The documents without any benchmark window, all columns kept."""
-    names, found = _prepared(items, size)
+    report = _prepared(items, size)
 
     def run(batches):
         for batch, data, off in C.chunks(batches):
-            ids, n, base, terms, bounds, pos = block(batch.column(0), data, off, found.wanted, size + 1)
-            n_hit, _, _ = _report(found, names, ids, n, base, terms, bounds, pos)
+            _, n_hit, _, _ = report(batch.column(0), data, off)
             yield batch.filter(pa.array(n_hit == 0))
 
     return docs.mapInArrow(run, docs.schema)

@@ -238,9 +238,8 @@ def _verified(near: DataFrame, info: DataFrame, docs: DataFrame, width: int) ->
     return C.saved(sent.repartition(n, "a", "cell").sortWithinPartitions("a", "cell", F.col("b").asc_nulls_first()).mapInArrow(compare, "a long, b long").distinct())
 
 
-def near_duplicates(docs: DataFrame, width: int = WIDTH) -> DataFrame:
-    """doc_id, n_shingles, component_id of each row."""
-    docs = C.docs_of(docs)
+def _candidates(docs: DataFrame, width: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """rows (doc_id, k, n) with a set's key and size, info by k, and the links and lists found (see ``stars``)."""
     n_tasks = C.partitions(docs.sparkSession)
 
     def first_pass(batches):
@@ -293,6 +292,12 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH) -> DataFrame:
 
     found = C.saved(docs.mapInArrow(postings, "bucket int, h binary, k binary, n binary").groupBy("bucket").applyInArrow(lists, "kind int, a long, b long, n long"))
     info = C.saved(rows.groupBy("k").agg(F.min("doc_id").alias("doc"), F.max("n").alias("n"), F.first("bits").alias("bits")))
+    return rows, info, found
+
+
+def _labelled(docs: DataFrame, width: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """rows and info as above, and the component (k, root) of every set that links with another."""
+    rows, info, found = _candidates(docs, width)
     tested = C.saved(found.filter("kind = 0").select("a", "b").distinct())
     near = C.saved(_near(tested, info))
     stars_of = C.saved(near.groupBy("b").agg(F.min("a").alias("a")).select("a", "b"))
@@ -308,12 +313,43 @@ def near_duplicates(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     ordered = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
     across = x.join(y, "g").filter((F.col("ra") != F.col("rb")) & ordered & (SHARE * F.col("nb") <= OF * F.col("na"))).select("a", "b").distinct()
     rest = C.saved(left_over.unionByName(_near(across.join(tested, ["a", "b"], "left_anti"), info)))
-    labels = components(links.unionByName(_verified(rest, info, docs, width)))
+    return rows, info, components(links.unionByName(_verified(rest, info, docs, width)))
+
+
+def near_duplicates(docs: DataFrame, width: int = WIDTH) -> DataFrame:
+    """doc_id, n_shingles, component_id of each row."""
+    rows, info, labels = _labelled(C.docs_of(docs), width)
     least = labels.join(info.select("k", "doc"), "k").groupBy("root").agg(F.min("doc").alias("least"))
     of_set = info.select("k", "doc").join(labels.join(least, "root").select("k", "least"), "k", "left").select("k", F.coalesce("least", "doc").alias("component"))
     return rows.select("doc_id", "k", F.col("n").alias("n_shingles")).join(of_set, "k").select("doc_id", "n_shingles", F.when(F.col("n_shingles") == 0, F.col("doc_id")).otherwise(F.col("component")).alias("component_id"))
 
 
+def all_links(docs: DataFrame, width: int = WIDTH, block: int = HUB) -> tuple[DataFrame, DataFrame]:
+    """Every link: members (doc_id, class_id, n_links), a row for each document, and linked classes (a, b).
+
+    Equal sets are one class; a document links with all others of its class (wordless ones with none) and of its
+    class's partners.  The pairs of a list are made in blocks of about ``block`` members.
+    """
+    docs = C.docs_of(docs)
+    rows, info, found = _candidates(docs, width)
+    member = found.filter("kind = 1").select(F.col("a").alias("g"), "b", "n").distinct()
+    blocks = member.groupBy("g").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("m"))
+    of = member.join(blocks, "g").withColumn("at", F.pmod(F.hash("b"), F.col("m")).cast("int"))
+    every = F.explode(F.sequence(F.lit(0), F.col("m") - 1))
+    x = of.select("g", F.col("b").alias("a"), F.col("n").alias("na"), F.col("at").alias("i"), every.alias("j"))
+    y = of.select("g", "b", F.col("n").alias("nb"), every.alias("i"), F.col("at").alias("j"))
+    ordered = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
+    pairs = x.join(y, ["g", "i", "j"]).filter(ordered & (SHARE * F.col("nb") <= OF * F.col("na"))).select("a", "b")
+    once = pairs.unionByName(found.filter("kind = 0").select("a", "b")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    links = _verified(C.saved(_near(C.saved(once), info)), info, docs, width)
+    held = C.saved(rows.groupBy("k").agg(F.count(F.lit(1)).alias("c")))
+    both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))
+    partners = both.join(held.withColumnRenamed("k", "b"), "b").groupBy(F.col("a").alias("k")).agg(F.sum("c").alias("p"))
+    counted = held.join(partners, "k", "left").select("k", (F.col("c") - 1 + F.coalesce("p", F.lit(0))).alias("l"))
+    members = rows.join(counted, "k").select("doc_id", F.col("k").alias("class_id"), F.when(F.col("n") == 0, 0).otherwise(F.col("l")).cast("long").alias("n_links"))
+    return members, links
+
+
 def keep_one(docs: DataFrame, width: int = WIDTH) -> DataFrame:
     """One document of each component (its least id), all columns kept."""
     found = C.saved(near_duplicates(docs, width).filter(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct())

@@ -23,6 +23,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType, StructField, StructType
 
 from nestsearch.llm import common as C
 
@@ -190,6 +191,16 @@ def unpacked(raw: bytes) -> np.ndarray:
     return np.cumsum(np.frombuffer(raw, np.uint32, offset=1), dtype=np.uint64) if raw[:1] == b"1" else np.frombuffer(raw[1:], np.uint64)
 
 
+def with_keys(docs: DataFrame, width: int, name: str = "k") -> DataFrame:
+    """The rows with the key of their set as one more column."""
+
+    def run(batches):
+        for batch, data, off in C.chunks(batches):
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([key_of(v) for v in shingle_sets(data, off, width)], pa.int64())], [*batch.schema.names, name])
+
+    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, LongType())]))
+
+
 def _near(pairs: DataFrame, info: DataFrame) -> DataFrame:
     """Pairs that sizes and parity bits don't rule out: |x ^ y| <= (|x| + |y|) (1 - t) / (1 + t) if x, y link."""
     side = lambda x: info.select(F.col("k").alias(x), F.col("n").alias(f"n_{x}"), F.col("bits").alias(f"bits_{x}"))
@@ -208,6 +219,7 @@ def _verified(near: DataFrame, info: DataFrame, docs: DataFrame, width: int) ->
     others = near.join(spread, "a").select(F.col("b").alias("k"), "a", F.pmod(F.hash("b"), F.col("cells")).cast("int").alias("cell"), "b")
     to = C.saved(hubs.unionByName(others).groupBy("k").agg(F.collect_list(F.struct("a", "cell", "b")).alias("to")).join(info.select("k", F.col("doc").alias("doc_id")), "k"))
     few = near.count() <= MAX_KEYS
+    nameless = to.filter("doc_id IS NULL").drop("doc_id")
 
     def send(batches):
         for batch, data, off in C.chunks(batches, limit=1 << 20):
@@ -233,7 +245,11 @@ def _verified(near: DataFrame, info: DataFrame, docs: DataFrame, width: int) ->
                     out[1].append(b)
             yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in out], ["a", "b"])
 
-    sent = docs.join(F.broadcast(to) if few else to, "doc_id").select("doc_id", "text", "k", "to").mapInArrow(send, "a long, cell int, b long, v binary")
+    asked = docs.join(F.broadcast(to) if few else to, "doc_id").select("doc_id", "text", "k", "to")
+    if not nameless.isEmpty():  # sets of rows without an id alone are found by the set's key, one row of each
+        keyed = with_keys(docs.filter("doc_id IS NULL"), width).join(F.broadcast(nameless.select("k")) if few else nameless.select("k"), "k", "left_semi")
+        asked = asked.unionByName(keyed.groupBy("k").agg(F.first("text").alias("text")).join(nameless, "k").select(F.lit(None).cast("long").alias("doc_id"), "text", "k", "to"))
+    sent = asked.mapInArrow(send, "a long, cell int, b long, v binary")
     n = C.partitions(docs.sparkSession)
     return C.saved(sent.repartition(n, "a", "cell").sortWithinPartitions("a", "cell", F.col("b").asc_nulls_first()).mapInArrow(compare, "a long, b long").distinct())
 
@@ -351,9 +367,30 @@ def all_links(docs: DataFrame, width: int = WIDTH, block: int = HUB) -> tuple[Da
 
 
 def keep_one(docs: DataFrame, width: int = WIDTH) -> DataFrame:
-    """One document of each component (its least id), all columns kept."""
-    found = C.saved(near_duplicates(docs, width).filter(F.col("doc_id") == F.col("component_id")).select("doc_id").distinct())
-    return docs.join(F.broadcast(found) if found.count() <= MAX_KEYS else found, "doc_id", "left_semi").select(docs.columns)
+    """One row of each component (its least id, nulls last; rows alike in it: the least content hash), all columns kept.
+
+    Every row without words is a component of its own.
+    """
+    rows, _, labels = _labelled(C.docs_of(docs), width)
+    some = rows.filter("n > 0").groupBy("doc_id", "k").agg(F.count(F.lit(1)).alias("c")).join(labels, "k", "left").withColumn("root", F.coalesce("root", "k"))
+    first = some.groupBy("root").agg(F.min(F.struct(F.col("doc_id").isNull().alias("last"), "doc_id", "k")).alias("s")).select("s.doc_id", "s.k")
+    # an id with a single row names it; other rows need their set's key too
+    single = rows.filter("doc_id IS NOT NULL").groupBy("doc_id").agg(F.count(F.lit(1)).alias("c")).filter("c = 1").select("doc_id")
+    wordless = rows.filter("n = 0").select("doc_id", "k")
+    kept = C.saved(first.unionByName(wordless.distinct()).join(single.withColumn("single", F.lit(True)), "doc_id", "left"))
+    small = lambda df: F.broadcast(df) if df.count() <= MAX_KEYS else df
+    same_id = F.col("doc_id").cast("long") == F.col("_id")
+    by_id = docs.join(small(kept.filter("single").select(F.col("doc_id").alias("_id"))), same_id, "left_semi").select(docs.columns)
+    other = C.saved(kept.filter("single IS NULL").select(F.col("doc_id").alias("_id"), F.col("k").alias("_k")))
+    if other.isEmpty():
+        return by_id
+    asked = docs.filter("doc_id IS NULL").unionByName(docs.join(small(other.filter("_id IS NOT NULL").select("_id").distinct()), same_id, "left_semi").select(docs.columns))
+    keyed = with_keys(asked, width, "_k")
+    empty = key_of(np.zeros(0, np.uint64))
+    found = keyed.filter(F.col("_k") != empty).join(small(other).withColumnRenamed("_k", "_s"), (F.col("_k") == F.col("_s")) & F.col("doc_id").cast("long").eqNullSafe(F.col("_id")), "left_semi")
+    row = F.struct(*docs.columns)
+    alike = found.groupBy("doc_id", "_k").agg(F.min_by(row, F.sha2(F.to_json(row), 256)).alias("_row")).select("_row.*")
+    return by_id.unionByName(keyed.filter(F.col("_k") == empty).select(docs.columns)).unionByName(alike)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

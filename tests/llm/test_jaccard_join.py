@@ -39,3 +39,33 @@ def test_every_link_is_counted(spark):
     pairs = {frozenset((cls[i], cls[j])) for i, x in enumerate(want) for j in x if cls[i] != cls[j]}
     got = [frozenset((x["a"], x["b"])) for x in links.collect()]
     assert set(got) == pairs and len(got) == len(pairs)
+
+
+def test_keep_one_keeps_one_row_of_each_component(spark):
+    """Null and repeated ids, repeated rows and rows without words."""
+    r = random.Random(9)
+    fam, nulls, mixed = family(r, 6, 3), family(r, 5, 3), family(r, 4, 2)
+    rows = [(i, t) for i, t in enumerate(fam)] + [(None, t) for t in nulls] + [(None, mixed[0]), (50, mixed[1]), (50, mixed[1]), (50, mixed[2]), (51, mixed[3])]
+    rows += [(None, "a clean and unique text without id"), (60, "twice the very same row is here"), (60, "twice the very same row is here"), (70, "one id"), (70, "two texts of it"), (None, None), (None, ""), (80, ""), (80, " ")]
+    df = spark.createDataFrame([(i, t, n % 3) for n, (i, t) in enumerate(rows)], "doc_id long, text string, k int")
+    texts = [t for _, t in rows]
+    want, group = links_of(texts), list(range(len(texts)))
+    for _ in texts:
+        group = [min([group[i], *(group[j] for j in want[i])]) for i in range(len(texts))]
+    kept = jaccard_join.keep_one(df).collect()
+    assert set(kept) <= set(df.collect()) and len(kept) == len(set(group))
+    place = {}
+    for i, t in enumerate(texts):
+        place.setdefault((rows[i][0], t), group[i])
+    found = [place[(x["doc_id"], x["text"])] for x in kept if x["text"] and x["text"].strip()]
+    assert len(found) == len(set(found))
+    for x in kept:
+        if x["text"] and x["text"].strip():
+            mine = [rows[i][0] for i in range(len(rows)) if group[i] == place[(x["doc_id"], x["text"])]]
+            assert x["doc_id"] == min((i for i in mine if i is not None), default=None)
+
+
+def test_sets_of_rows_without_ids_are_linked(spark):
+    texts = family(random.Random(11), 6, 2)
+    df = spark.createDataFrame([(None, t) for t in texts[:5]] + [(4, texts[5])], "doc_id long, text string")
+    assert {x["component_id"] for x in jaccard_join.near_duplicates(df).collect()} == {4}

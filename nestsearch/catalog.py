@@ -370,10 +370,20 @@ def _(spark, d):
     return x.alias("a").join(x.alias("b"), ["doc_id", "path"]).filter(F.col("a.term") < F.col("b.term")).groupBy(F.col("a.term").alias("a"), F.col("b.term").alias("b")).agg(F.count(F.lit(1)).alias("n"))
 
 
+def rank_in_doc(e: DataFrame) -> DataFrame:
+    """Each element's rank by depth and quarter by path within its document."""
+    return e.select("doc_id", "tag", F.rank().over(Window.partitionBy("doc_id").orderBy(F.size("path"))).alias("r"), F.ntile(4).over(Window.partitionBy("doc_id").orderBy("path")).alias("quarter"))
+
+
+@query("authority_rank_in_doc_all")
+def _(spark, d):
+    """All documents; ``authority_rank_in_doc`` has the part that its SQL compares."""
+    return rank_in_doc(corpus(spark, d, "shallow").elements)
+
+
 @query("authority_rank_in_doc", "WITH " + O.SHALLOW + " SELECT doc_id, tag, CAST(rank() OVER (PARTITION BY doc_id ORDER BY len(path)) AS INT) AS r, CAST(ntile(4) OVER (PARTITION BY doc_id ORDER BY path) AS INT) AS quarter FROM el WHERE doc_id % 97 = 0")
 def _(spark, d):
-    e = corpus(spark, d, "shallow").elements.filter("doc_id % 97 = 0")
-    return e.select("doc_id", "tag", F.rank().over(Window.partitionBy("doc_id").orderBy(F.size("path"))).alias("r"), F.ntile(4).over(Window.partitionBy("doc_id").orderBy("path")).alias("quarter"))
+    return rank_in_doc(corpus(spark, d, "shallow").elements.filter("doc_id % 97 = 0"))
 
 
 def queries() -> dict:

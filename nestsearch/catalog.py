@@ -134,6 +134,24 @@ def _(spark, d):
     return got.select("query_id", *[c for c in ()], N.dewey_str(F.col("doc_id"), F.col("path")).alias("dewey"), F.round("first_factor", 9).alias("first_factor"), F.col("window").cast("long").alias("window"), F.round("score", 9).alias("score"))
 
 
+# the same searches by computed importance
+def important(key: str, terms: list[str], m: int | None, find, expanded: bool = False) -> None:
+    def run(spark, d):
+        c = corpus(spark, d, "text")
+        scores, _ = A.authority(c, "aggregate", D3, tol=0, max_iter=STEPS)
+        return S.shown(find((I.naive if expanded else I.postings)(c, scores)))
+
+    query(key, O.with_importance("text", terms, m, STEPS, D3, expanded))(run)
+
+
+important("scan_merge_authority", THE, None, lambda p: S.scored(p, THE))
+important("top_m_10_authority", THE, 10, lambda p: S.top(S.scored(p, THE), 10))
+important("ranked_probe_authority", LOW, 10, lambda p: P.ranked_probe(p, LOW, 10, adaptive=False).df)
+important("adaptive_authority", THE, 10, lambda p: P.ranked_probe(p, THE, 10, adaptive=True).df)
+important("naive_merge_authority", THE, None, lambda p: P.naive_merge(p, THE), expanded=True)
+important("naive_threshold_authority", THE, 10, lambda p: P.naive_threshold(p, THE, 10).df, expanded=True)
+
+
 _ANY = O.corpus("text", f"""
 en AS (SELECT doc_id, path, term, list(pos) AS ps FROM oc WHERE term IN ({O.listed(LOW)}) GROUP BY doc_id, path, term),
 pe AS (SELECT doc_id, path, count(*) AS k, count(*)/(len(path)+1.0) AS f FROM en GROUP BY doc_id, path),

@@ -112,3 +112,14 @@ ct AS (SELECT count(*) AS n, (SELECT count(DISTINCT doc_id) FROM el) AS nd FROM
     for k in range(1, steps + 1):
         out += f",\ng{k} AS (SELECT dst AS id, sum(share*score) AS got FROM ed JOIN s{k - 1} ON s{k - 1}.id = ed.src GROUP BY dst),\ns{k} AS MATERIALIZED (SELECT no.id, {jump} + coalesce(got,0) + {lost.format(prev=f's{k - 1}')} AS score FROM ct, no LEFT JOIN g{k} ON g{k}.id = no.id)"
     return f"WITH {CORPUS[name]},{out}\nSELECT id, round(score, 12) AS score FROM s{steps}"
+
+
+def with_importance(name: str, terms, m: int | None, steps: int, d, expanded: bool = False) -> str:
+    """search() (expanded: naive()) with the unrolled importance in place of the fixed one."""
+    scores = authority(name, "aggregate", d, steps)
+    scores = scores[: scores.rindex("\nSELECT")].replace("WITH ", "WITH RECURSIVE ", 1)
+    of = lambda doc, path: f"JOIN s{steps} im ON im.id = {doc} || '.' || array_to_string({path},'.')"
+    plain, fixed = (naive(name, terms, m), f"{len(terms)}.0::DOUBLE/(len(r0.v)+1)") if expanded else (search(name, terms, m), "1.0/(len(path)+1) AS a, list(pos) AS ps FROM oc")
+    own = f"{len(terms)}.0::DOUBLE*im.score" if expanded else f"any_value(im.score) AS a, list(pos) AS ps FROM oc {of('oc.doc_id', 'oc.path')}"
+    rest = plain[plain.index(CORPUS[name]) + len(CORPUS[name]) :].replace(fixed, own)
+    return scores + (rest.replace("FROM r0 JOIN wi", f"FROM r0 {of('r0.doc_id', 'r0.v')} JOIN wi") if expanded else rest)

@@ -89,7 +89,7 @@ _POW: list[np.ndarray] = [np.ones(1, U), np.ones(1, U)]
 
 def _powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     if len(_POW[0]) < n:
-        n = max(n, CHUNK + 65536)
+        n = max(n, min(2 * n, CHUNK + 65536))
         for i, base in enumerate((MULT, _INV)):
             a = np.full(n, base, U)
             a[0] = 1
@@ -120,16 +120,29 @@ def spans(inside: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return starts, ends
 
 
-def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-    """A 64-bit hash of each span's bytes; spans are in order and don't overlap."""
+def running_hashes(data: np.ndarray) -> np.ndarray:
+    """Sums (n + 1) from which ``hashes_of`` takes the hash of any span."""
+    total = np.zeros(len(data) + 1, U)
+    v = data.astype(U)
+    v += U(1)
+    v *= _powers(len(data))[0][: len(data)]
+    np.cumsum(v, dtype=U, out=total[1:])
+    return total
+
+
+def hashes_of(total: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """A 64-bit hash of each span's bytes."""
     if not len(starts):
         return np.zeros(0, U)
-    pw, inv = _powers(len(data))
-    v = (data.astype(U) + U(1)) * pw[: len(data)]
-    total = np.concatenate((np.zeros(1, U), np.cumsum(v, dtype=U)))
+    inv = _powers(len(total) - 1)[1]
     return mix((total[ends] - total[starts]) * inv[starts] + (ends - starts).astype(U) * U(0xC2B2AE3D27D4EB4F))
 
 
+def span_hashes(data: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """``hashes_of`` spans of ``data``."""
+    return hashes_of(running_hashes(data), starts, ends) if len(starts) else np.zeros(0, U)
+
+
 def per_doc(starts: np.ndarray, off: np.ndarray) -> np.ndarray:
     """Index bounds (n + 1) of each document in a list of ordered positions."""
     b = np.searchsorted(starts, off)

@@ -8,7 +8,8 @@ of at most ``HOT`` kinds of surroundings are sorted in one task by (offset, then
 bytes), singletons leaving at each pass.  A more common anchor is never held by one task: passes split its
 suffixes by blocks of ``WIDTHS`` offsets, the bytes that all windows of a block share are the digit, equal
 surroundings are settled and one of each kind goes on; each pass is a pre-aggregated count.  Both ways are exact.
-The groups left are exactly the repeated windows; digits are compared by 64-bit names.
+The groups left are exactly the repeated windows; digits are compared by 64-bit names, whole texts by SHA-256 where
+two of them share such a name.
 
 A text that occurs more than once and has DEPTH bytes is covered whole.  Null or empty text: nothing removed.
 Repeated rows count as copies of each other.  Null doc_id: kept as null.
@@ -29,12 +30,15 @@ DEPTH = 400
 GRAM = 32
 DIGITS = 2
 #: Anchors with more kinds of surroundings are split over tasks by blocks of offsets.
-HOT = 1000
+HOT = 4000
+#: Offsets that one task compares at a time.
+SLICE = 32
 #: Offsets a block, pass by pass; the last pass names single windows.
 WIDTHS = (64, 8, 1)
 #: Keys that may go to every task (8 bytes each); more are joined by a shuffle.
 MAX_KEYS = 2_000_000
-_PLACE = 28
+#: Bits of a place in a text: all that a string can have.
+_PLACE = 31
 
 
 def anchors(data: np.ndarray, off: np.ndarray, depth: int = DEPTH, gram: int = GRAM) -> tuple[np.ndarray, np.ndarray]:
@@ -74,23 +78,29 @@ def surroundings(pos: np.ndarray, off: np.ndarray, depth: int = DEPTH, gram: int
 def repeated_windows(buffers: list[bytes], left: np.ndarray, group: np.ndarray, depth: int = DEPTH, gram: int = GRAM, digits: int = DIGITS) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Radix passes over the suffixes around anchors: (context, first start, last start + depth) of repeated runs."""
     data = np.frombuffer(b"".join(buffers), np.uint8)
+    total = C.running_hashes(data)
     size = np.array([len(b) for b in buffers], np.int64)
     base = np.concatenate(([0], np.cumsum(size)[:-1]))
-    first = np.maximum(0, left + gram - depth)
-    n = np.maximum(0, np.minimum(left, size - depth) - first + 1)
-    ctx = np.repeat(np.arange(len(buffers)), n)
-    start = C.ragged(n, first)
-    cls = C.mix(group[ctx].astype(np.uint64) * np.uint64(1 << 12) + (left[ctx] - start).astype(np.uint64))
-    where = base[ctx] + start
-    step = depth // digits
-    for d in range(digits):
-        i = where + d * step
-        cls = C.mix(cls * np.uint64(0x9E3779B97F4A7C15) + C.span_hashes(data, i, i + step))
-        _, inverse, count = np.unique(cls, return_inverse=True, return_counts=True)
-        stay = count[inverse] > 1
-        ctx, start, where, cls = ctx[stay], start[stay], where[stay], cls[stay]
-        if not len(cls):
-            return ctx, start, start
+    step, kept = depth // digits, []
+    for near in range(0, depth - gram + 1, SLICE):
+        # the starts that lie near to near + SLICE - 1 before the anchor, in the text and with a whole window
+        first = np.maximum(np.maximum(0, left - min(near + SLICE - 1, depth - gram)), left + gram - depth)
+        n = np.maximum(0, np.minimum(left - near, size - depth) - first + 1)
+        ctx = np.repeat(np.arange(len(buffers)), n)
+        start = C.ragged(n, first)
+        cls = C.mix(group[ctx].astype(np.uint64) * np.uint64(1 << 12) + (left[ctx] - start).astype(np.uint64))
+        for d in range(digits):
+            i = base[ctx] + start + d * step
+            cls = C.mix(cls * np.uint64(0x9E3779B97F4A7C15) + C.hashes_of(total, i, i + step))
+            _, inverse, count = np.unique(cls, return_inverse=True, return_counts=True)
+            stay = count[inverse] > 1
+            ctx, start, cls = ctx[stay], start[stay], cls[stay]
+        kept.append((ctx, start))
+    ctx, start = (np.concatenate(x) for x in zip(*kept, strict=True))
+    order = np.lexsort((start, ctx))
+    ctx, start = ctx[order], start[order]
+    if not len(ctx):
+        return ctx, start, start
     new = np.concatenate(([True], (ctx[1:] != ctx[:-1]) | (start[1:] != start[:-1] + 1)))
     run = np.flatnonzero(new)
     end = np.append(run[1:], len(ctx)) - 1
@@ -213,7 +223,12 @@ def remove_repeats(docs: DataFrame, depth: int = DEPTH) -> DataFrame:
             yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(2), pa.array(np.diff(off)), pa.array(sha, pa.string()), *(c.cast(t) for c, t in zip(cols, lists, strict=True))], ["doc_id", "k", "n_bytes", "sha", "anchor", "around", "pos"])
 
     rows = C.saved(keyed.mapInArrow(first_pass, "doc_id long, k long, n_bytes long, sha string, anchor array<long>, around array<long>, pos array<long>"))
-    times = rows.groupBy("k").agg(F.count(F.lit(1)).alias("times"))
+    # different texts of one 64-bit name (about n^2 / 2^65 of n texts) are named by their digest
+    twins = [r["k"] for r in rows.groupBy("k").agg(F.min("sha").alias("lo"), F.max("sha").alias("hi")).filter("lo <> hi").select("k").collect()]
+    if twins:
+        rows = rows.withColumn("k", F.when(F.col("k").isin(twins), F.xxhash64("sha")).otherwise(F.col("k")))
+        keyed = keyed.withColumn("k", F.when(F.col("k").isin(twins), F.xxhash64(F.sha2(F.coalesce("text", F.lit("")), 256))).otherwise(F.col("k")))
+    times = C.saved(rows.groupBy("k").agg(F.count(F.lit(1)).alias("times")))
     seen = rows.filter(F.size("anchor") > 0).select("k", "n_bytes", F.explode(F.arrays_zip("anchor", "around", "pos")).alias("o")).select("k", "n_bytes", "o.*")
     same = seen.groupBy("anchor", "around").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("k", "pos")).alias("rep"))
     # groups whose surroundings differ somewhere: further digits decide

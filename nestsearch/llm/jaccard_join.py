@@ -6,10 +6,14 @@ enumerate the L = 2 subsets of that prefix; large ones scan inverted lists of it
 the boundary are also in those lists, so that large sets find them.  The boundary is the size up to which
 enumerating costs no more than scanning, with the measured mean list length.
 
-Equal sets are one node.  A list first links each member to the smallest one of its size range (a star), the
-candidates are verified on whole sets, and only lists that still meet several components give their
-other cross-component pairs; so copies never expand into all pairs, and no link between components
-is lost.  Components come from large-star / small-star rounds.
+A list entry carries how many elements come before it in the order: what follows bounds the overlap of two sets that
+first meet there, so a list names only pairs that can still reach the threshold.
+
+Equal sets are one node.  A list first names the pairs of a few of its members with the others (stars, the leaders by an
+order that all lists share), these candidates are verified on whole sets, and only lists that still meet several components give their
+other cross-component pairs, those of members outside the list's largest component, in blocks; so copies never expand
+into all pairs, and no link between components is lost.  Components come from rounds of hooking to the least
+neighbour and contraction.
 
 Null or wordless text: an empty set, linked with nothing.  Fewer than five words: one shingle.  Repeated
 rows are equal sets.  A row with a null doc_id takes part; the id of its component is the least non-null one.
@@ -29,10 +33,16 @@ from nestsearch.llm import common as C
 
 WIDTH = 5
 SHARE, OF = 75, 100
-#: Ordering only: elements counted often within a task, and how many of them all tasks get (16 bytes each).
-LOCALLY_COMMON, COMMON = 4, 1 << 18
-MAX_KEYS = 2_000_000
+#: Ordering only: elements counted often among the different sets of ``HELD`` bytes, and how many of them all tasks get (16 bytes each).
+LOCALLY_COMMON, COMMON = 2, 1 << 18
+#: Bytes of text that a task holds as arrays at a time.
+HELD = 1 << 20
+MAX_KEYS = 500_000
+#: Rows of two keys that a join sends to all tasks; more are joined by a shuffle.
+SMALL = 200_000
 HUB = 2000
+#: Leaders that a list tries at first, and then of its largest component; what they leave open is searched by all pairs across components.
+STARS, LEADERS = 8, 16
 _MULT = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0x27D4EB2F165667C5, 0x85EBCA77C2B2AE63], np.uint64)
 
 
@@ -105,43 +115,60 @@ def prefix(v: np.ndarray, n: int, common: np.ndarray, counts: np.ndarray) -> np.
     return v[:n]
 
 
-def signatures(v: np.ndarray, limit: int, common: np.ndarray, counts: np.ndarray) -> np.ndarray:
-    """The list keys of one set: pairs of a small set's prefix, single elements of a large one's."""
+def signatures(v: np.ndarray, limit: int, common: np.ndarray, counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The list keys of one set, pairs of a small set's prefix and single elements of a large one's, and ``before``.
+
+    Sets whose first shared list is this one share at most n - before elements.
+    """
     n = len(v)
     if n < 2:
-        return v[:0]  # a single element is shared by equal sets only
-    least, parts = needed(n), []
+        return v[:0], np.zeros(0, np.int32)  # a single element is shared by equal sets only
+    least, parts, before = needed(n), [], []
     if n <= limit:
         p = prefix(v, n - least + 2, common, counts)
         i, j = np.triu_indices(len(p), 1)
         parts.append(C.mix(np.minimum(p[i], p[j]) * np.uint64(3) + np.maximum(p[i], p[j]) * np.uint64(7)))
+        before.append(j - 1)
     if OF * n >= SHARE * limit:
         parts.append(prefix(v, n - least + 1, common, counts))
-    return np.concatenate(parts)
+        before.append(np.arange(len(parts[-1])))
+    return np.concatenate(parts), np.concatenate(before).astype(np.int32)
+
 
+def possible(na, nb, ra, rb):
+    """Sizes within 3 : 4, na <= nb, and enough elements left (ra, rb) for the overlap: (na + nb) t / (1 + t)."""
+    return (SHARE * nb <= OF * na) & ((OF + SHARE) * ra >= SHARE * (na + nb)) & ((OF + SHARE) * rb >= SHARE * (na + nb))
 
-def stars(h: np.ndarray, key: np.ndarray, n: np.ndarray):
-    """Candidate links (leader, member) of all lists, and the lists of three or more sets, each membership once."""
-    order = np.lexsort((key, n, h))
-    h, key, n = h[order], key[order], n[order]
+
+def stars(h: np.ndarray, key: np.ndarray, n: np.ndarray, left: np.ndarray):
+    """Candidate links (leader, member) of all lists, and the lists of three or more sets, each membership once.
+
+    ``left``: how many elements the rest of a set's order can share.  Lists of the same members are one, with the most
+    that any of them leaves.
+    """
+    order = np.lexsort((-left, key, h))
+    h, key, n, left = h[order], key[order], n[order], left[order]
     if len(h):
         new = np.concatenate(([True], (h[1:] != h[:-1]) | (key[1:] != key[:-1])))
-        h, key, n = h[new], key[new], n[new]
+        h, key, n, left = h[new], key[new], n[new], left[new]
     start = np.concatenate(([True], h[1:] != h[:-1])) if len(h) else np.zeros(0, bool)
     group = np.cumsum(start) - 1
     size = np.bincount(group) if len(h) else np.zeros(0, np.int64)
     stay = size[group] > 1 if len(h) else start
-    key, n, group = key[stay], n[stay], group[stay]
+    key, n, left, group = key[stay], n[stay], left[stay], group[stay]
     a, b = [], []
-    g, k, m = group, key, n
-    while len(g):
+    g, k, m, r = group, key, n, left
+    for _ in range(STARS if len(g) else 0):
         first = np.flatnonzero(np.concatenate(([True], g[1:] != g[:-1])))
         lead = np.repeat(first, np.diff(np.append(first, len(g))))
-        near = SHARE * m <= OF * m[lead]
-        pick = near & (lead != np.arange(len(g)))
+        own = lead == np.arange(len(g))
+        pick = ~own & possible(np.minimum(m[lead], m), np.maximum(m[lead], m), r[lead], r)
         a.append(k[lead[pick]])
         b.append(k[pick])
-        g, k, m = g[~near], k[~near], m[~near]  # larger sets start stars of their own
+        rest = ~(own | pick)  # start stars of their own
+        g, k, m, r = g[rest], k[rest], m[rest], r[rest]
+        if not len(g):
+            break
     a, b = (np.concatenate(x) if x else np.zeros(0, np.int64) for x in (a, b))
     if len(a):
         order = np.lexsort((b, a))
@@ -149,35 +176,44 @@ def stars(h: np.ndarray, key: np.ndarray, n: np.ndarray):
         once = np.concatenate(([True], (a[1:] != a[:-1]) | (b[1:] != b[:-1])))
         a, b = a[once], b[once]
     if not len(group):
-        return a, b, group, key, n
+        return a, b, group, key, n, left
     _, dense, count = np.unique(group, return_inverse=True, return_counts=True)
     first = np.concatenate(([0], np.cumsum(count)[:-1]))
-    members = np.add.reduceat(C.mix(key.view(np.uint64)), first)
-    _, once = np.unique(members, return_index=True)
-    use = np.zeros(len(count), bool)
-    use[once] = True
-    use &= count > 2
-    pick = use[dense]
-    return a, b, members[dense[pick]].view(np.int64), key[pick], n[pick]
+    members = np.add.reduceat(C.mix(key.view(np.uint64)), first)[dense]
+    long = count[dense] > 2
+    members, key, n, left = members[long], key[long], n[long], left[long]
+    order = np.lexsort((-left, key, members))
+    members, key, n, left = members[order], key[order], n[order], left[order]
+    once = np.concatenate(([True], (members[1:] != members[:-1]) | (key[1:] != key[:-1])))[: len(key)]
+    return a, b, members[once].view(np.int64), key[once], n[once], left[once]
+
+
+def small(df: DataFrame, rows: int = SMALL) -> DataFrame:
+    """A checkpointed table, to be broadcast if it has so few rows."""
+    return F.broadcast(df) if df.count() <= rows else df
 
 
 def components(edges: DataFrame) -> DataFrame:
-    """(k, root): the least node of each node's component, by large-star and small-star rounds."""
-    e = edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).filter("u <> v").distinct()
-    before = None
-    while True:
+    """(k, root): a node of each node's component, the same for all of it.
+
+    Each round every node hooks to its least neighbour (or stays), hooks are followed once, and the edges are
+    contracted to their ends' hooks; edges within a component vanish, so that a star takes a round.
+    """
+    e = C.saved(edges.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).filter("u <> v").distinct())
+    label = None
+    while not e.isEmpty():
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.join(least, "u").filter("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
-        least = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = large.join(least, "u").select(F.explode(F.array(F.struct(F.col("v").alias("u"), F.col("m").alias("v")), F.struct("u", F.col("m").alias("v")))).alias("e")).select("e.*").filter("u <> v").distinct()
-        e = C.saved(small)
-        now = tuple(e.agg(F.count(F.lit(1)), F.sum(F.hash("u", "v").cast("long"))).first())
-        if now == before or now[0] == 0:
-            break
-        before = now
-    roots = e.groupBy("u").agg(F.min("v").alias("root")).select(F.col("u").alias("k"), "root")
-    return C.saved(roots.unionByName(roots.select(F.col("root").alias("k"), "root").distinct()))
+        hook = C.saved(both.groupBy("u").agg(F.min("v").alias("m")).select(F.col("u").alias("k"), F.least("u", "m").alias("root")))
+        up = small(hook)
+        hook = C.saved(hook.join(up.select(F.col("k").alias("root"), F.col("root").alias("up")), "root").select("k", F.col("up").alias("root")))
+        hook = small(hook)
+        end = lambda x: hook.select(F.col("k").alias(x), F.col("root").alias(f"r{x}"))  # noqa: E731, B023
+        e = C.saved(e.join(end("u"), "u").join(end("v"), "v").filter("ru <> rv").select(F.greatest("ru", "rv").alias("u"), F.least("ru", "rv").alias("v")).distinct())
+        if label is None:
+            label = hook
+        else:
+            label = C.saved(label.join(hook.select(F.col("k").alias("root"), F.col("root").alias("up")), "root", "left").select("k", F.coalesce("up", "root").alias("root")))
+    return label if label is not None else e.select(F.col("u").alias("k"), F.col("v").alias("root"))
 
 
 def packed(v: np.ndarray) -> bytes:
@@ -195,7 +231,7 @@ def with_keys(docs: DataFrame, width: int, name: str = "k") -> DataFrame:
     """The rows with the key of their set as one more column."""
 
     def run(batches):
-        for batch, data, off in C.chunks(batches):
+        for batch, data, off in C.chunks(batches, limit=HELD):
             yield pa.RecordBatch.from_arrays([*batch.columns, pa.array([key_of(v) for v in shingle_sets(data, off, width)], pa.int64())], [*batch.schema.names, name])
 
     return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, LongType())]))
@@ -209,20 +245,27 @@ def _near(pairs: DataFrame, info: DataFrame) -> DataFrame:
     fold = lambda x, y: F.when(F.size(x) > F.size(y), F.zip_with(F.slice(x, F.lit(1), F.size(y)), F.slice(x, F.size(y) + 1, F.size(y)), xor)).otherwise(F.col(x))
     differ = F.aggregate(F.zip_with(fold("bits_a", "bits_b"), fold("bits_b", "bits_a"), lambda x, y: F.bit_count(x.bitwiseXOR(y)).cast("long")), F.lit(0).cast("long"), lambda s, x: s + x)
     sizes = (SHARE * F.col("n_a") <= OF * F.col("n_b")) & (SHARE * F.col("n_b") <= OF * F.col("n_a"))
-    return pairs.join(side("a"), "a").join(side("b"), "b").filter(sizes & ((OF + SHARE) * differ <= (OF - SHARE) * (F.col("n_a") + F.col("n_b")))).select("a", "b")
+    if pairs.count() <= SMALL:  # then few sets are asked for, and the others need not move
+        first = side("a").join(F.broadcast(pairs), "a")
+        second = side("b").join(F.broadcast(pairs.select("b").distinct()), "b", "left_semi")
+    else:
+        first, second = pairs.join(side("a"), "a"), side("b")
+    return first.join(second, "b").filter(sizes & ((OF + SHARE) * differ <= (OF - SHARE) * (F.col("n_a") + F.col("n_b")))).select("a", "b")
 
 
 def _verified(near: DataFrame, info: DataFrame, docs: DataFrame, width: int) -> DataFrame:
     """The pairs (a, b) that link, on whole sets.  A set goes to the cells of its partners once, in one shuffle."""
     spread = C.saved(near.groupBy("a").agg((F.floor(F.count(F.lit(1)) / HUB) + 1).cast("int").alias("cells")))
     hubs = spread.select(F.col("a").alias("k"), "a", F.explode(F.sequence(F.lit(0), F.col("cells") - 1)).alias("cell"), F.lit(None).cast("long").alias("b"))
-    others = near.join(spread, "a").select(F.col("b").alias("k"), "a", F.pmod(F.hash("b"), F.col("cells")).cast("int").alias("cell"), "b")
-    to = C.saved(hubs.unionByName(others).groupBy("k").agg(F.collect_list(F.struct("a", "cell", "b")).alias("to")).join(info.select("k", F.col("doc").alias("doc_id")), "k"))
-    few = near.count() <= MAX_KEYS
+    n_pairs = near.count()
+    others = near.join(F.broadcast(spread) if n_pairs <= SMALL else spread, "a").select(F.col("b").alias("k"), "a", F.pmod(F.hash("b"), F.col("cells")).cast("int").alias("cell"), "b")
+    asked_for = hubs.unionByName(others).groupBy("k").agg(F.collect_list(F.struct("a", "cell", "b")).alias("to"))
+    to = C.saved(info.select("k", F.col("doc").alias("doc_id")).join(F.broadcast(asked_for) if n_pairs <= SMALL else asked_for, "k").select("k", "to", "doc_id"))
+    few = n_pairs <= MAX_KEYS
     nameless = to.filter("doc_id IS NULL").drop("doc_id")
 
     def send(batches):
-        for batch, data, off in C.chunks(batches, limit=1 << 20):
+        for batch, data, off in C.chunks(batches, limit=HELD):
             out: list[list] = [[], [], [], []]
             for i, v in enumerate(shingle_sets(data, off, width)):
                 if key_of(v) == batch.column(2)[i].as_py():
@@ -259,13 +302,14 @@ def _candidates(docs: DataFrame, width: int) -> tuple[DataFrame, DataFrame, Data
     n_tasks = C.partitions(docs.sparkSession)
 
     def first_pass(batches):
-        for batch, data, off in C.chunks(batches):
+        for batch, data, off in C.chunks(batches, limit=HELD):
             sets = shingle_sets(data, off, width)
-            hot, count = np.unique(np.concatenate(sets), return_counts=True)
+            keys = [key_of(v) for v in sets]
+            hot, count = np.unique(np.concatenate(list(dict(zip(keys, sets, strict=True)).values())), return_counts=True)
             use = count >= LOCALLY_COMMON
             notes: list = [None] * len(sets)
             notes[0] = hot[use].tobytes() + count[use].astype(np.uint64).tobytes()
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([key_of(v) for v in sets], pa.int64()), pa.array([len(v) for v in sets], pa.int64()), pa.array([parity(v).tolist() for v in sets], pa.list_(pa.int64())), pa.array(notes, pa.binary())], ["doc_id", "k", "n", "bits", "hot"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(keys, pa.int64()), pa.array([len(v) for v in sets], pa.int64()), pa.array([parity(v).tolist() for v in sets], pa.list_(pa.int64())), pa.array(notes, pa.binary())], ["doc_id", "k", "n", "bits", "hot"])
 
     rows = C.saved(docs.mapInArrow(first_pass, "doc_id long, k long, n long, bits array<long>, hot binary"))
 
@@ -285,50 +329,85 @@ def _candidates(docs: DataFrame, width: int) -> tuple[DataFrame, DataFrame, Data
     buckets = max(n_tasks, total // 4_000_000 + 1)
 
     def postings(batches):
-        for batch, data, off in C.chunks(batches):
+        for batch, data, off in C.chunks(batches, limit=HELD):
             sets = {key_of(v): v for v in shingle_sets(data, off, width) if len(v) > 1}
             if not sets:
                 continue
-            sig = [signatures(v, limit, common, counts) for v in sets.values()]
+            sig, before = zip(*(signatures(v, limit, common, counts) for v in sets.values()), strict=True)
             size = np.array([len(x) for x in sig])
             h = np.concatenate(sig)
             key = np.repeat(np.array(list(sets), np.int64), size)
             n = np.repeat(np.array([len(v) for v in sets.values()], np.int32), size)
+            left = n - np.concatenate(before)
             to = ((h >> np.uint64(24)) % np.uint64(buckets)).astype(np.int64)
             order = np.argsort(to, kind="stable")
-            h, key, n, to = h[order], key[order], n[order], to[order]
-            cut = np.append(np.flatnonzero(np.concatenate(([True], to[1:] != to[:-1]))), len(to))
-            packed = [[x[a:b].tobytes() for a, b in zip(cut[:-1], cut[1:], strict=True)] for x in (h, key, n)]
-            yield pa.RecordBatch.from_arrays([pa.array(to[cut[:-1]].astype(np.int32)), *(pa.array(x, pa.binary()) for x in packed)], ["bucket", "h", "k", "n"])
+            cut = np.append(np.flatnonzero(np.concatenate(([True], np.diff(to[order]) != 0))), len(to))
+            packed = [[x[a:b].tobytes() for a, b in zip(cut[:-1], cut[1:], strict=True)] for x in (y[order] for y in (h, key, n, left))]
+            yield pa.RecordBatch.from_arrays([pa.array(to[order][cut[:-1]].astype(np.int32)), *(pa.array(x, pa.binary()) for x in packed)], ["bucket", "h", "k", "n", "r"])
 
     def lists(t: pa.Table) -> pa.Table:
-        h, key, n = (np.frombuffer(b"".join(t.column(c).to_pylist()), kind) for c, kind in (("h", np.uint64), ("k", np.int64), ("n", np.int32)))
-        a, b, g, k, m = stars(h, key, n)
-        return pa.table({"kind": pa.array(np.repeat(np.array([0, 1], np.int32), [len(a), len(g)])), "a": np.concatenate((a, g)), "b": np.concatenate((b, k)), "n": np.concatenate((np.zeros(len(a), np.int64), m.astype(np.int64)))})
+        h, key, n, left = (np.frombuffer(b"".join(t.column(c).to_pylist()), kind) for c, kind in (("h", np.uint64), ("k", np.int64), ("n", np.int32), ("r", np.int32)))
+        a, b, g, k, m, r = stars(h, key, n.astype(np.int64), left.astype(np.int64))
+        none = np.zeros(len(a), np.int64)
+        return pa.table({"kind": pa.array(np.repeat(np.array([0, 1], np.int32), [len(a), len(g)])), "a": np.concatenate((a, g)), "b": np.concatenate((b, k)), "n": np.concatenate((none, m)), "r": np.concatenate((none, r))})
 
-    found = C.saved(docs.mapInArrow(postings, "bucket int, h binary, k binary, n binary").groupBy("bucket").applyInArrow(lists, "kind int, a long, b long, n long"))
+    found = C.saved(docs.mapInArrow(postings, "bucket int, h binary, k binary, n binary, r binary").groupBy("bucket").applyInArrow(lists, "kind int, a long, b long, n long, r long"))
     info = C.saved(rows.groupBy("k").agg(F.min("doc_id").alias("doc"), F.max("n").alias("n"), F.first("bits").alias("bits")))
     return rows, info, found
 
 
+def _members(found: DataFrame) -> DataFrame:
+    """The lists of three or more sets, one row a member; lists of different buckets may have the same members."""
+    return found.filter("kind = 1").groupBy(F.col("a").alias("g"), "b").agg(F.max("n").alias("n"), F.max("r").alias("r"))
+
+
+def _pairs(some: DataFrame, every: DataFrame, i, j, which) -> DataFrame:
+    """Possible pairs (a, b) of the lists' members, ``some`` in blocks ``i`` of ``mi`` against ``every`` in blocks ``j`` of ``mj``."""
+    blocks = lambda m: F.explode(F.sequence(F.lit(0), F.col(m) - 1))
+    held = ["g", "n", "r", "b", *(c for c in ("rb", "main") if c in every.columns)]
+    x = some.select("g", F.col("b").alias("a"), F.col("n").alias("na"), F.col("r").alias("left"), *([F.col("rb").alias("ra")] if "rb" in some.columns else []), i.cast("int").alias("i"), blocks("mj").alias("j"))
+    y = every.select(*held, blocks("mi").alias("i"), j.cast("int").alias("j"))
+    small, large, own, other = F.least("na", "n"), F.greatest("na", "n"), F.col("left"), F.col("r")
+    pairs = x.join(y, ["g", "i", "j"]).filter(which & possible(small, large, own, other))
+    return pairs.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))
+
+
+def _rooted(df: DataFrame, labels: DataFrame, x: str) -> DataFrame:
+    return df.join(small(labels).select(F.col("k").alias(x), F.col("root").alias(f"r{x}")), x, "left").withColumn(f"r{x}", F.coalesce(f"r{x}", x))
+
+
+def _open(members: DataFrame, labels: DataFrame) -> DataFrame:
+    """The lists that meet several components: members with their root, the list's largest component and its size.
+
+    Of a list's pairs across components, one end at least lies outside the largest (``mi`` and ``mj``: blocks).
+    """
+    rows = C.saved(_rooted(members, labels, "b"))
+    sizes = rows.groupBy("g", "rb").agg(F.count(F.lit(1)).alias("c")).groupBy("g").agg(F.sum("c").alias("c"), F.max(F.struct("c", "rb")).alias("most"))
+    blocks = lambda n: F.ceil(n / HUB).cast("int")
+    split = sizes.filter("c > most.c").select("g", F.col("most.rb").alias("main"), F.col("most.c").alias("held"), blocks(F.col("c")).alias("mj"), blocks(F.col("c") - F.col("most.c")).alias("mi"))
+    return C.saved(rows.join(split, "g"))
+
+
 def _labelled(docs: DataFrame, width: int) -> tuple[DataFrame, DataFrame, DataFrame]:
     """rows and info as above, and the component (k, root) of every set that links with another."""
     rows, info, found = _candidates(docs, width)
     tested = C.saved(found.filter("kind = 0").select("a", "b").distinct())
     near = C.saved(_near(tested, info))
-    stars_of = C.saved(near.groupBy("b").agg(F.min("a").alias("a")).select("a", "b"))
-    links = _verified(stars_of, info, docs, width)
+    links = _verified(near, info, docs, width)
+    labels = components(links)
+    # pairs of some members of a list's large component with those outside it
+    members = C.saved(_members(found))
+    of = _open(members, labels)
+    lead = of.filter(f"rb = main AND held >= {STARS}").groupBy("g").agg(*[F.min(F.struct(F.hash("b", F.lit(i)), F.col("b").alias("a"), F.col("n").alias("na"), F.col("r").alias("left"))).alias(f"s{i}") for i in range(LEADERS)])
+    lead = lead.select("g", F.explode(F.array_distinct(F.array(*[F.struct(f"s{i}.a", f"s{i}.na", f"s{i}.left") for i in range(LEADERS)]))).alias("s")).select("g", "s.*")
+    more = C.saved(lead.join(of.filter("rb <> main"), "g").filter(possible(F.least("na", "n"), F.greatest("na", "n"), F.col("left"), F.col("r"))).select("a", "b").distinct())
+    links = C.saved(links.unionByName(_verified(C.saved(_near(C.saved(more.join(small(tested), ["a", "b"], "left_anti")), info)), info, docs, width)))
     labels = components(links)
-    rooted = lambda df, x: df.join(labels.select(F.col("k").alias(x), F.col("root").alias(f"r{x}")), x, "left").withColumn(f"r{x}", F.coalesce(f"r{x}", x))
-    # candidates and lists that still meet several components
-    left_over = rooted(rooted(near.join(stars_of, ["a", "b"], "left_anti"), "a"), "b").filter("ra <> rb").select("a", "b")
-    open_lists = rooted(found.filter("kind = 1").select(F.col("a").alias("g"), "b", "n").distinct(), "b")
-    split = C.saved(open_lists.groupBy("g").agg(F.min("rb").alias("lo"), F.max("rb").alias("hi")).filter("lo <> hi").select("g").join(open_lists, "g"))
-    x = split.select("g", F.col("b").alias("a"), F.col("n").alias("na"), F.col("rb").alias("ra"))
-    y = split.select("g", "b", F.col("n").alias("nb"), "rb")
-    ordered = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
-    across = x.join(y, "g").filter((F.col("ra") != F.col("rb")) & ordered & (SHARE * F.col("nb") <= OF * F.col("na"))).select("a", "b").distinct()
-    rest = C.saved(left_over.unionByName(_near(across.join(tested, ["a", "b"], "left_anti"), info)))
+    # all other pairs across components
+    of = _open(members, labels)
+    across = _pairs(of.filter("rb <> main"), of, F.pmod(F.hash("b", F.lit(1)), F.col("mi")), F.pmod(F.hash("b"), F.col("mj")), (F.col("ra") != F.col("rb")) & ((F.col("rb") == F.col("main")) | (F.col("a") < F.col("b")))).distinct()
+    tried = C.saved(tested.unionByName(more).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")))
+    rest = C.saved(_near(C.saved(across.join(small(tried), ["a", "b"], "left_anti")), info))
     return rows, info, components(links.unionByName(_verified(rest, info, docs, width)))
 
 
@@ -348,15 +427,11 @@ def all_links(docs: DataFrame, width: int = WIDTH, block: int = HUB) -> tuple[Da
     """
     docs = C.docs_of(docs)
     rows, info, found = _candidates(docs, width)
-    member = found.filter("kind = 1").select(F.col("a").alias("g"), "b", "n").distinct()
-    blocks = member.groupBy("g").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("m"))
-    of = member.join(blocks, "g").withColumn("at", F.pmod(F.hash("b"), F.col("m")).cast("int"))
-    every = F.explode(F.sequence(F.lit(0), F.col("m") - 1))
-    x = of.select("g", F.col("b").alias("a"), F.col("n").alias("na"), F.col("at").alias("i"), every.alias("j"))
-    y = of.select("g", "b", F.col("n").alias("nb"), every.alias("i"), F.col("at").alias("j"))
-    ordered = (F.col("na") < F.col("nb")) | ((F.col("na") == F.col("nb")) & (F.col("a") < F.col("b")))
-    pairs = x.join(y, ["g", "i", "j"]).filter(ordered & (SHARE * F.col("nb") <= OF * F.col("na"))).select("a", "b")
-    once = pairs.unionByName(found.filter("kind = 0").select("a", "b")).select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    member = _members(found)
+    of = member.join(member.groupBy("g").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("mi")), "g").withColumn("mj", F.col("mi"))
+    at = F.pmod(F.hash("b"), F.col("mi"))
+    pairs = _pairs(of, of, at, at, F.col("a") < F.col("b"))
+    once = pairs.unionByName(found.filter("kind = 0").select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b"))).distinct()
     links = _verified(C.saved(_near(C.saved(once), info)), info, docs, width)
     held = C.saved(rows.groupBy("k").agg(F.count(F.lit(1)).alias("c")))
     both = links.unionByName(links.select(F.col("b").alias("a"), F.col("a").alias("b")))

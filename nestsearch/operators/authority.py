@@ -9,11 +9,20 @@ from nestsearch import functions as N
 from nestsearch.sources.collection import Collection
 
 
-def checkpointed(df: DataFrame) -> DataFrame:
-    """Reliable checkpoint in the session's shared folder (an own one only where none is set)."""
-    sc = df.sparkSession.sparkContext
+def shared_folder(spark) -> str:
+    """The folder named in spark.checkpoint.dir; an own one only where none is set and Spark runs in one process."""
+    sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
-        sc.setCheckpointDir(sc.getConf().get("spark.checkpoint.dir") or "/tmp/nestsearch-checkpoints")
+        named = sc.getConf().get("spark.checkpoint.dir")
+        if named is None and not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        sc.setCheckpointDir(named or "/tmp/nestsearch-checkpoints")
+    return sc._jsc.sc().getCheckpointDir().get()
+
+
+def checkpointed(df: DataFrame) -> DataFrame:
+    """Reliable checkpoint in the session's shared folder."""
+    shared_folder(df.sparkSession)
     return df.checkpoint(eager=True)
 
 
@@ -96,3 +105,63 @@ def link_rank(links: DataFrame, docs: DataFrame, d: float = 0.85, steps: int = 1
         if step % 3 == 2:
             state = checkpointed(state)
     return state
+
+
+def numbered(df: DataFrame) -> DataFrame:
+    """A checkpointed table's rows numbered from 0 as ``no``: by partition, behind the counts of those before."""
+    part = F.spark_partition_id()
+    counts = sorted((r["p"], r["count"]) for r in df.groupBy(part.alias("p")).count().collect())
+    before, at = [F.lit(-1), F.lit(0).cast("long")], 0
+    for p, n in counts:
+        before += [F.lit(p), F.lit(at).cast("long")]
+        at += n
+    return df.withColumn("no", F.try_element_at(F.create_map(*before), part) + F.monotonically_increasing_id().bitwiseAND((1 << 33) - 1)) if counts else df.withColumn("no", F.lit(0).cast("long"))
+
+
+def walked(c: Collection, d: tuple = (0.35, 0.25, 0.25), walkers: int = 2, steps: int = 20, seed: int = 7) -> DataFrame:
+    """(id, score): the share of visits of random surfers, an estimate of the aggregate variant.
+
+    ``walkers`` start at each element; the draws are hashes of walker, step and seed, so that a lost task repeats
+    them.  A step goes along an edge with its share or jumps: to a document, then to an element in it.
+    """
+    nodes, edges = plan_edges(c, "aggregate", d)
+    nodes, total = checkpointed(nodes), sum(d)
+    place = nodes.select("id", F.regexp_extract("id", r"^(\d+)\.", 1).alias("doc"))
+    per = numbered(checkpointed(place.groupBy("doc").agg(F.array_sort(F.collect_list("id")).alias("ids"))))
+    docs = per.count()
+    ways = checkpointed(edges.groupBy(F.col("src").alias("id")).agg(F.array_sort(F.collect_list(F.struct("dst", "share"))).alias("ways")))
+    draw = lambda *x: F.pmod(F.xxhash64(*x, F.lit(seed)), F.lit(1 << 30)) / float(1 << 30)
+    state = nodes.select("id", F.explode(F.sequence(F.lit(1), F.lit(walkers))).alias("k")).withColumn("walker", F.xxhash64("id", "k")).select("walker", "id")
+    visits = None
+    for step in range(steps):
+        u, v = draw("walker", F.lit(step)), draw("walker", F.lit(step), F.lit(1))
+        x = state.join(ways, "id", "left").withColumn("u", u).withColumn("no", F.least(F.floor(v * docs), F.lit(docs - 1)).cast("long"))
+        chosen = F.aggregate("ways", F.struct(F.lit(0.0).alias("sum"), F.lit(None).cast("string").alias("to")), lambda s, w: F.struct((s["sum"] + w["share"]).alias("sum"), F.when(s["to"].isNull() & (F.col("u") < s["sum"] + w["share"]), w["dst"]).otherwise(s["to"]).alias("to")))["to"]
+        x = x.select("walker", "no", chosen.alias("to")).join(per.select("no", "ids"), "no")
+        at = F.floor(draw("walker", F.lit(step), F.lit(2)) * F.size("ids")).cast("int")
+        state = checkpointed(x.select("walker", F.coalesce("to", F.element_at("ids", F.least(at, F.size("ids") - 1) + 1)).alias("id")))
+        if step >= steps // 2:
+            seen = state.groupBy("id").agg(F.count(F.lit(1)).alias("n"))
+            visits = seen if visits is None else visits.unionByName(seen)
+    shares = visits.groupBy("id").agg(F.sum("n").alias("n"))
+    all_ = shares.agg(F.sum("n")).first()[0]
+    return nodes.select("id").join(shares, "id", "left").select("id", (F.coalesce("n", F.lit(0)) / float(all_)).alias("score"))
+
+
+def hubs_authorities(c: Collection, root_set: DataFrame, steps: int = 20) -> DataFrame:
+    """Query-dependent (id, hub, authority) on the neighbourhood of ``root_set`` (id): references and containment."""
+    _, links, tree = graph(c)
+    every = links.unionByName(tree.select(F.col("parent").alias("src"), F.col("child").alias("dst"))).distinct()
+    one = root_set.select("id").distinct()
+    near = checkpointed(one.unionByName(every.join(one.select(F.col("id").alias("src")), "src").select(F.col("dst").alias("id"))).unionByName(every.join(one.select(F.col("id").alias("dst")), "dst").select(F.col("src").alias("id"))).distinct())
+    e = checkpointed(every.join(near.select(F.col("id").alias("src")), "src", "left_semi").join(near.select(F.col("id").alias("dst")), "dst", "left_semi"))
+    state = near.select("id", F.lit(1.0).alias("hub"), F.lit(1.0).alias("authority"))
+    for _ in range(steps):
+        # authorities from hubs, hubs from the new authorities, both of length 1
+        for new, old, to, of in (("authority", "hub", "dst", "src"), ("hub", "authority", "src", "dst")):
+            got = e.join(state.select(F.col("id").alias(of), F.col(old).alias("x")), of).groupBy(F.col(to).alias("id")).agg(F.sum("x").alias("x"))
+            state = state.drop(new).join(got, "id", "left").withColumn(new, F.coalesce("x", F.lit(0.0))).drop("x")
+            state = checkpointed(state)
+            norm = state.agg(F.sqrt(F.sum(F.col(new) * F.col(new)))).first()[0] or 1.0
+            state = state.withColumn(new, F.col(new) / norm)
+    return state.select("id", "hub", "authority")

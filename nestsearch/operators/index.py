@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import zlib
+
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -18,14 +20,34 @@ def postings(c: Collection, scores: DataFrame | None = None) -> DataFrame:
     return keyed.join(scores.select("id", F.col("score").alias("authority")), "id").drop("id")
 
 
+def bucket_of(term: str, buckets: int = 64) -> int:
+    """A term's bucket, as Spark's crc32 gives it."""
+    return zlib.crc32(term.encode()) % buckets
+
+
 def path_ordered(p: DataFrame, buckets: int = 64) -> DataFrame:
-    """Layout for the scan: term buckets, sorted by (term, document, path key)."""
-    x = p.withColumn("term_bucket", F.pmod(F.xxhash64("term"), F.lit(buckets)).cast("int")).withColumn("pkey", N.encode_pkey(F.col("path")))
-    return x.repartition("term_bucket").sortWithinPartitions("term_bucket", "term", "doc_id", "pkey")
+    """Layout for the scan: term buckets (short lists share files), sorted by (term, document, path key).
+
+    A bucket's rows are split by document ranges as well, so that a common term is written by many tasks.
+    """
+    x = p.withColumn("term_bucket", F.pmod(F.crc32(F.col("term").cast("binary")), F.lit(buckets)).cast("int")).withColumn("pkey", N.encode_pkey(F.col("path")))
+    return x.repartitionByRange("term_bucket", "term", "doc_id").sortWithinPartitions("term_bucket", "term", "doc_id", "pkey")
 
 
 def save(p: DataFrame, path: str, buckets: int = 64) -> None:
-    path_ordered(p, buckets).write.partitionBy("term_bucket").option("compression", "zstd").parquet(path)
+    path_ordered(p, buckets).write.mode("overwrite").partitionBy("term_bucket").option("compression", "zstd").parquet(path)
+
+
+def load(spark, path: str, terms: list[str], buckets: int = 64) -> DataFrame:
+    """The lists of some terms: other buckets are never opened, other terms' row groups skipped."""
+    wanted = sorted({bucket_of(t, buckets) for t in terms})
+    return spark.read.parquet(path).filter(F.col("term_bucket").isin(wanted) & F.col("term").isin(terms)).drop("term_bucket")
+
+
+def stored_bytes(spark, path: str) -> DataFrame:
+    """Real bytes and entries of a saved index, by bucket."""
+    files = spark.read.parquet(path).select("term_bucket", "_metadata.file_path", "_metadata.file_size").groupBy("term_bucket", "file_path", "file_size").agg(F.count(F.lit(1)).alias("n"))
+    return files.groupBy("term_bucket").agg(F.sum("n").alias("entries"), F.sum("file_size").alias("bytes"))
 
 
 def authority_ordered(p: DataFrame) -> DataFrame:

@@ -19,7 +19,10 @@ def terms_of(query: str | list[str]) -> list[str]:
     words = query.lower().split() if isinstance(query, str) else [t.lower() for t in query]
     if not words:
         raise ValueError("a query needs a term")
-    return list(dict.fromkeys(words))
+    terms = list(dict.fromkeys(words))
+    if len(terms) > 62:
+        raise ValueError("a query has 62 terms at most")
+    return terms
 
 
 def entries(postings: DataFrame, terms: list[str]) -> DataFrame:
@@ -34,9 +37,13 @@ def _exploded(e: DataFrame) -> DataFrame:
 
 def all_containing(postings: DataFrame, terms: list[str]) -> DataFrame:
     """(doc_id, path) of elements that hold every term at any depth; partial sums make it free of skew."""
-    x = _exploded(entries(postings, terms))
-    full = (1 << len(terms)) - 1
-    return x.groupBy("doc_id", F.col("anc").alias("path")).agg(F.bit_or(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("no"))).alias("mask")).filter(F.col("mask") == full).select("doc_id", "path")
+    return masks(postings, terms).filter(F.col("mask") == (1 << len(terms)) - 1).select("doc_id", "path")
+
+
+def masks(postings: DataFrame, terms: list[str]) -> DataFrame:
+    """(doc_id, path, mask): which terms each element holds at any depth, a bit a term."""
+    bit = F.call_function("shiftleft", F.lit(1).cast("long"), F.col("no"))
+    return _exploded(entries(postings, terms)).groupBy("doc_id", F.col("anc").alias("path")).agg(F.bit_or(bit).alias("mask"))
 
 
 def homes(postings: DataFrame, terms: list[str], form: str = "window", answers: DataFrame | None = None) -> DataFrame:
@@ -74,18 +81,22 @@ def smallest_window(rows: DataFrame, keys: list[str], n: int) -> DataFrame:
     return rows.select(*keys, F.when(whole, F.col("pos") - lows + 1).alias("span")).groupBy(*keys).agg(F.min("span").cast("int").alias("window"))
 
 
+TERM_COMBINE = {"sum": F.sum, "min": F.min, "max": F.max, "product": F.product}
 COMBINE = {"max": F.max, "sum": F.sum, "avg": F.avg}
 
 
-def scored(postings: DataFrame, terms: list[str], decay: float = 0.9, combine: str = "max", proximity="window", weights: dict | None = None, form: str = "window", answers: DataFrame | None = None) -> DataFrame:
-    """(doc_id, path, first_factor, window, proximity, score) of every most specific result."""
+def scored(postings: DataFrame, terms: list[str], decay: float = 0.9, combine: str = "max", proximity="window", weights: dict | None = None, form: str = "window", answers: DataFrame | None = None, term_combine: str = "sum") -> DataFrame:
+    """(doc_id, path, first_factor, window, proximity, score) of every most specific result.
+
+    ``combine`` joins a term's occurrences, ``term_combine`` (sum, min, max, product) the terms' weighted ranks.
+    """
     n = len(terms)
     h = homes(postings, terms, form, answers).withColumn("home", F.slice("path", F.lit(1), F.col("home_depth")))
     rank = N.occurrence_rank(F.col("authority"), F.size("path"), F.col("home_depth"), decay)
     rank = rank * F.size("positions") if combine == "sum" else rank
     weight: Column = F.element_at(F.array(*[F.lit(float((weights or {}).get(t, 1.0))) for t in terms]), F.col("no") + 1)
     per_term = h.groupBy("doc_id", "home", "no").agg(COMBINE[combine](rank).alias("r"), F.flatten(F.collect_list("positions")).alias("ps"))
-    per = per_term.groupBy("doc_id", "home").agg(F.sum(weight * F.col("r")).alias("first_factor"), F.count(F.lit(1)).alias("k"), F.collect_list(F.struct("no", "ps")).alias("t")).filter(F.col("k") == n)
+    per = per_term.groupBy("doc_id", "home").agg(TERM_COMBINE[term_combine](weight * F.col("r")).alias("first_factor"), F.count(F.lit(1)).alias("k"), F.collect_list(F.struct("no", "ps")).alias("t")).filter(F.col("k") == n)
     if proximity == "window":
         pos = per.select("doc_id", "home", F.explode("t").alias("t")).select("doc_id", "home", "t.no", F.explode("t.ps").alias("pos"))
         per = per.join(smallest_window(pos, ["doc_id", "home"], n), ["doc_id", "home"])
@@ -119,6 +130,20 @@ def top(results: DataFrame, m: int) -> DataFrame:
     return results.orderBy(F.col("score").desc(), "doc_id", "path").limit(m)
 
 
+def context(results: DataFrame, elements: DataFrame, levels: int = 1) -> DataFrame:
+    """The results' nearest ancestors, themselves included: (doc_id, path, above, tag); results are few and sent to all."""
+    up = results.select("doc_id", "path", F.explode(F.sequence(F.greatest(F.lit(1), F.size("path") - levels), F.size("path"))).alias("d")).select("doc_id", "path", F.slice("path", F.lit(1), F.col("d")).alias("above"))
+    return elements.select("doc_id", F.col("path").alias("above"), "tag").join(F.broadcast(up), ["doc_id", "above"]).select("doc_id", "path", "above", "tag")
+
+
+def fragment(results: DataFrame, occurrences: DataFrame) -> DataFrame:
+    """(doc_id, path, words): all words at and below each result, in order."""
+    r = results.select("doc_id", "path")
+    o = occurrences.select("doc_id", F.col("path").alias("at"), "term", "pos")
+    inside = o.join(F.broadcast(r), "doc_id").filter(N.is_ancestor(F.col("path"), F.col("at")))
+    return inside.groupBy("doc_id", "path").agg(F.array_join(F.transform(F.array_sort(F.collect_list(F.struct("pos", "term"))), lambda x: x["term"]), " ").alias("words"))
+
+
 def shown(results: DataFrame) -> DataFrame:
     """Comparable output: dotted ids and rounded scores."""
     r = lambda c: F.round(c, 9).alias(c)

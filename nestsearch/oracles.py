@@ -19,7 +19,26 @@ el AS (SELECT {K} + o_orderkey AS doc_id, [0]::INT[] AS path, 'order' AS tag, NU
  UNION ALL SELECT {3 * K} + s_suppkey, [0], 'supplier', NULL FROM supplier UNION ALL SELECT {3 * K} + s_suppkey, [0,0], 'name', s_name FROM supplier
  UNION ALL SELECT {4 * K} + c_custkey, [0], 'customer', NULL FROM customer UNION ALL SELECT {4 * K} + c_custkey, [0,0], 'name', c_name FROM customer UNION ALL SELECT {4 * K} + c_custkey, [0,1], 'segment', c_mktsegment FROM customer),
 li AS (SELECT DISTINCT ({K} + l_orderkey) || '.0.' || n AS src, ({2 * K} + l_partkey) || '.0' AS dst FROM it UNION SELECT ({K} + l_orderkey) || '.0.' || n, ({3 * K} + l_suppkey) || '.0' FROM it UNION SELECT ({K} + o_orderkey) || '.0', ({4 * K} + o_custkey) || '.0' FROM orders)"""
-CORPUS = {"text": TEXT, "shallow": SHALLOW}
+_DEEP_NO = lambda by, order: f"CAST(row_number() OVER (PARTITION BY {by} ORDER BY {order}) - 1 AS INT)"
+DEEP = f"""
+re AS (SELECT r_regionkey, [0,0,r_regionkey]::INT[] AS path FROM region),
+na AS (SELECT n_nationkey, list_concat(re.path, [{_DEEP_NO('n_regionkey', 'n_nationkey')}]) AS path FROM nation JOIN re ON n_regionkey = r_regionkey),
+cu AS (SELECT c_custkey, list_concat(na.path, [0, {_DEEP_NO('c_nationkey', 'c_custkey')}]) AS path FROM customer JOIN na ON c_nationkey = n_nationkey),
+su AS (SELECT s_suppkey, s_name, list_concat(na.path, [1, {_DEEP_NO('s_nationkey', 's_suppkey')}]) AS path FROM supplier JOIN na ON s_nationkey = n_nationkey),
+od AS (SELECT o_orderkey, list_concat(cu.path, [0, {_DEEP_NO('o_custkey', 'o_orderkey')}]) AS path FROM orders JOIN cu ON o_custkey = c_custkey),
+pa AS (SELECT p_partkey, p_name, p_brand, [0,1,p_partkey]::INT[] AS path FROM part),
+it AS (SELECT l_partkey, l_suppkey, list_concat(od.path, [i]) AS path FROM (SELECT *, {_DEEP_NO('l_orderkey', 'l_linenumber, l_partkey, l_suppkey, l_quantity, l_extendedprice')} AS i FROM lineitem) JOIN od ON l_orderkey = o_orderkey),
+pe AS (SELECT [0]::INT[] AS path, 'site' AS tag, NULL::VARCHAR AS s UNION ALL SELECT [0,0]::INT[], 'regions', NULL UNION ALL SELECT [0,1]::INT[], 'catalog', NULL UNION ALL SELECT path, 'region', NULL FROM re
+ UNION ALL SELECT path, 'nation', NULL FROM na UNION ALL SELECT list_concat(path,[0]), 'customers', NULL FROM na UNION ALL SELECT list_concat(path,[1]), 'suppliers', NULL FROM na UNION ALL SELECT path, 'customer', NULL FROM cu UNION ALL SELECT list_concat(path,[0]), 'orders', NULL FROM cu
+ UNION ALL SELECT path, 'supplier', s_name FROM su UNION ALL SELECT path, 'order', NULL FROM od UNION ALL SELECT path, 'item', NULL FROM it UNION ALL SELECT list_concat(it.path,[0]), 'name', p_name FROM it JOIN part ON l_partkey = p_partkey
+ UNION ALL SELECT path, 'part', NULL FROM pa UNION ALL SELECT list_concat(path,[0]), 'name', p_name FROM pa UNION ALL SELECT list_concat(path,[1]), 'brand', p_brand FROM pa),
+el AS (SELECT {9 * K} AS doc_id, path, tag, s FROM pe),
+li AS (SELECT DISTINCT '{9 * K}.' || array_to_string(it.path,'.') AS src, '{9 * K}.' || array_to_string(x.path,'.') AS dst FROM it JOIN (SELECT p_partkey AS k, 0 AS t, path FROM pa UNION ALL SELECT s_suppkey, 1, path FROM su) x ON x.k = CASE WHEN t = 0 THEN l_partkey ELSE l_suppkey END)"""
+_HTML = r"regexp_replace(regexp_replace(coalesce(html,''), '(?s)<script\b.*?</script>|<style\b.*?</style>|<!--.*?-->', ' ', 'g'), '<[^>]*>', ' ', 'g')"
+#: Pages as whole elements beside the text documents; documents as whole elements.
+MIXED = TEXT.replace("'sent', s FROM pq)", f"'sent', s FROM pq UNION ALL SELECT {10 * K} + page_id, [0], 'html', {_HTML} FROM pages)")
+WHOLE = TEXT[: TEXT.index("pl AS")] + "el AS (SELECT doc_id, [0] AS path, 'doc' AS tag, body AS s FROM pt)"
+CORPUS = {"text": TEXT, "shallow": SHALLOW, "deep": DEEP, "mixed": MIXED, "whole": WHOLE}
 #: Tokens with document-wide positions.
 OCC = r"""
 tk AS (SELECT doc_id, path, tag, regexp_extract_all(lower(coalesce(s,'')), '[\pL\pN]+') AS t FROM el),
@@ -45,7 +64,7 @@ rel AS MATERIALIZED (SELECT e.doc_id, e.path, e.term, e.a, e.ps, r.v FROM en e J
   WHERE NOT EXISTS (SELECT 1 FROM r0 u WHERE u.doc_id = e.doc_id AND len(u.v) > len(r.v) AND e.path[1:len(u.v)] = u.v))"""
 
 
-def ranking(terms, combine="max", weights=None, decay=0.9, proximity="window") -> str:
+def ranking(terms, combine="max", weights=None, decay=0.9, proximity="window", term_combine="sum") -> str:
     n = len(terms)
     value = f"a*pow({decay}::DOUBLE, len(path)-len(v))" + ("*len(ps)" if combine == "sum" else "")
     w = "CASE " + " ".join(f"WHEN term='{t}' THEN {float((weights or {}).get(t, 1.0))}::DOUBLE" for t in terms) + " END"
@@ -54,13 +73,13 @@ def ranking(terms, combine="max", weights=None, decay=0.9, proximity="window") -
     low = f"least({', '.join(f'l{k}' for k in range(n))})"
     spans = f"""
 tr AS (SELECT doc_id, v, term, {combine}({value}) AS r FROM rel GROUP BY doc_id, v, term),
-ff AS (SELECT doc_id, v, sum({w}*r) AS f FROM tr GROUP BY doc_id, v HAVING count(*) = {n}),
+ff AS (SELECT doc_id, v, {term_combine}({w}*r) AS f FROM tr GROUP BY doc_id, v HAVING count(*) = {n}),
 po AS (SELECT doc_id, v, term, unnest(ps) AS pos FROM rel),
 sw AS (SELECT doc_id, v, pos, {', '.join(f'{x} AS l{k}' for k, x in enumerate(last))} FROM po),
 wi AS (SELECT doc_id, v, min(pos - {low} + 1) AS w FROM sw WHERE {whole} GROUP BY doc_id, v),"""
-    p = f"{n}.0::DOUBLE/wi.w" if proximity == "window" else "1.0::DOUBLE"
+    p = f"{n}.0::DOUBLE/wi.w" if proximity == "window" else "1.0::DOUBLE/wi.w" if proximity == "inverse" else "1.0::DOUBLE"
     return spans + f"""
-sc AS (SELECT ff.doc_id, ff.v, f, {'wi.w' if proximity == 'window' else 'NULL'} AS w, f*{p} AS score FROM ff JOIN wi ON wi.doc_id = ff.doc_id AND wi.v = ff.v)"""
+sc AS (SELECT ff.doc_id, ff.v, f, {'NULL' if proximity == 'one' else 'wi.w'} AS w, f*{p} AS score FROM ff JOIN wi ON wi.doc_id = ff.doc_id AND wi.v = ff.v)"""
 
 
 SHOW = "SELECT doc_id || '.' || array_to_string(v,'.') AS dewey, round(f,9) AS first_factor, CAST(w AS BIGINT) AS \"window\", round(score,9) AS score FROM sc"

@@ -43,7 +43,7 @@ def stop_bound(combine: str, current: list[float], weights: list[float], most: l
     return None
 
 
-def ranked_probe(postings: DataFrame, terms: list[str], m: int = 10, combine: str = "max", weights: dict | None = None, batch: int = 64, clock: CostClock | None = None, adaptive: bool = False, grace: int = 1) -> SearchResult:
+def ranked_probe(postings: DataFrame, terms: list[str], m: int = 10, combine: str = "max", weights: dict | None = None, batch: int = 64, clock: CostClock | None = None, adaptive: bool = False, grace: int = 1, **how) -> SearchResult:
     """Rounds over importance-ordered lists, doubling; each round evaluates the unseen documents it met.
 
     Stops when the m-th score exceeds the bound of all unseen entries, or a list ends (a conjunctive result owns an
@@ -55,7 +55,7 @@ def ranked_probe(postings: DataFrame, terms: list[str], m: int = 10, combine: st
     ranked = checkpointed(I.authority_ordered(S.entries(postings, terms)))
     stats = {r["term"]: r for r in ranked.groupBy("term").agg(F.count(F.lit(1)).alias("n"), F.avg(F.size("path")).alias("depth"), F.max(F.size("positions")).alias("most")).collect()}
     if len(stats) < n:
-        return SearchResult(S.scored(ranked, terms, combine=combine, weights=weights).limit(0), [])
+        return SearchResult(S.scored(ranked, terms, combine=combine, weights=weights, **how).limit(0), [])
     per_doc = {r["term"]: r["k"] for r in ranked.groupBy("term", "doc_id").agg(F.sum(F.size("positions")).alias("p")).groupBy("term").agg(F.max("p").alias("k")).collect()}
     total, depth = sum(s["n"] for s in stats.values()), sum(s["depth"] for s in stats.values()) / n
     scan_cost, trace = clock.scan(total, depth), []
@@ -69,7 +69,7 @@ def ranked_probe(postings: DataFrame, terms: list[str], m: int = 10, combine: st
             docs = docs.join(seen, "doc_id", "left_anti")
         docs = checkpointed(docs)
         inside = ranked.join(docs, "doc_id", "left_semi")
-        new = S.top(S.scored(inside, terms, combine=combine, weights=weights), m)
+        new = S.top(S.scored(inside, terms, combine=combine, weights=weights, **how), m)
         found = checkpointed(S.top(found.unionByName(new), m) if found is not None else new)
         seen = docs if seen is None else checkpointed(seen.unionByName(docs))
         last = {r["term"]: r["a"] for r in part.groupBy("term").agg(F.min("authority").alias("a")).collect()}
@@ -83,7 +83,7 @@ def ranked_probe(postings: DataFrame, terms: list[str], m: int = 10, combine: st
             break
         if adaptive and len(trace) >= grace and estimate > scan_cost:
             trace[-1]["switched"] = True
-            return SearchResult(S.top(S.scored(ranked, terms, combine=combine, weights=weights), m), trace)
+            return SearchResult(S.top(S.scored(ranked, terms, combine=combine, weights=weights, **how), m), trace)
         at, size = to, size * 2
     return SearchResult(S.top(found, m), trace)
 
@@ -117,13 +117,29 @@ def naive_threshold(expanded: DataFrame, terms: list[str], m: int = 10, batch: i
         at, size = to, size * 2
 
 
-def search(postings: DataFrame, query, m: int = 10, algorithm: str = "auto", combine: str = "max", **how) -> SearchResult:
-    """Plans and runs a query; auto: one term ranked, no stop bound scan, else adaptive."""
+ALGORITHMS = ("auto", "scan_merge", "ranked_probe", "adaptive", "naive_merge", "naive_threshold")
+
+
+def search(postings: DataFrame, query, m: int = 10, algorithm: str = "auto", combine: str = "max", semantics: str = "all", expanded: DataFrame | None = None, **how) -> SearchResult:
+    """Plans and runs a query; auto: one term ranked, no stop bound scan, else adaptive.
+
+    The naive algorithms read ``expanded`` lists and score by their own rule, without options.  A custom proximity or
+    term_combine keeps no stop bound that is proven here, so it goes with the scan only.
+    """
     terms = S.terms_of(query)
+    if algorithm not in ALGORITHMS or semantics not in ("all", "any"):
+        raise ValueError(f"unknown algorithm {algorithm} or semantics {semantics}")
+    if semantics == "any":
+        return SearchResult(S.top(S.any_of(postings, terms), m))
+    if algorithm in ("naive_merge", "naive_threshold"):
+        if expanded is None or how or combine != "max":
+            raise ValueError(f"{algorithm} reads expanded lists and takes no options")
+        return naive_threshold(expanded, terms, m) if algorithm == "naive_threshold" else SearchResult(S.top(naive_merge(expanded, terms), m))
+    bounded = combine in ("max", "sum") and not callable(how.get("proximity")) and how.get("term_combine", "sum") == "sum"
     if algorithm == "auto":
-        algorithm = "scan_merge" if combine not in ("max", "sum") or how else "ranked_probe" if len(terms) == 1 else "adaptive"
+        algorithm = "scan_merge" if not bounded else "ranked_probe" if len(terms) == 1 else "adaptive"
     if algorithm == "scan_merge":
         return SearchResult(S.top(S.scored(postings, terms, combine=combine, **how), m))
-    if combine not in ("max", "sum"):
-        raise ValueError(f"no stop bound for combine={combine}")
-    return ranked_probe(postings, terms, m, combine, how.get("weights"), adaptive=algorithm == "adaptive")
+    if not bounded:
+        raise ValueError(f"no stop bound for combine={combine} and these options")
+    return ranked_probe(postings, terms, m, combine, how.pop("weights", None), adaptive=algorithm == "adaptive", **how)

@@ -41,10 +41,12 @@ def bucket_of(col, mod: int):
 
 
 def checkpoint_dir(spark: SparkSession) -> None:
-    """The shared folder named in spark.checkpoint.dir; an own one only where none is set (tests)."""
+    """The shared folder named in spark.checkpoint.dir; an own one only where none is set and Spark runs in one process."""
     sc = spark.sparkContext
     if sc._jsc.sc().getCheckpointDir().isEmpty():
         named = sc.getConf().get("spark.checkpoint.dir")
+        if named is None and not sc.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
         sc.setCheckpointDir(named or "/tmp/nestsearch-checkpoints")
 
 

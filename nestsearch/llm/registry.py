@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import corpus_pipeline
 from nestsearch.llm import decontaminate, fingerprints, jaccard_join, language, lm_scoring, packing, quality, repeats, secrets, token_counts
 
 
@@ -18,7 +17,6 @@ def queries() -> dict:
         "op8_phrase_fingerprints": fingerprints.query,
         "op9_packing": packing.query,
         "op10_repeated_windows": repeats.query,
-        "pipeline": corpus_pipeline.run,
     }
 
 

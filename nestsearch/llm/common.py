@@ -84,6 +84,7 @@ def chunks(batches: Iterator[pa.RecordBatch], column: str = "text", limit: int =
             to = max(at + 1, int(np.searchsorted(off, off[at] + limit, "right")) - 1)
             yield batch.slice(at, to - at), data[off[at] : off[to]], off[at : to + 1] - off[at]
             at = to
+    pa.default_memory_pool().release_unused()  # the worker waits for other tasks beside the JVM
 
 
 _POW: list[np.ndarray] = [np.ones(1, U), np.ones(1, U)]

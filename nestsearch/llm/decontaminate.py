@@ -25,6 +25,8 @@ from nestsearch.llm import common as C
 
 WINDOW = 10
 MAX_SEARCH_TERMS = 4_000_000
+#: Bytes of text that a block holds, or one longer document.
+HELD = 1 << 20
 #: Lower-cased bytes of words: digits, letters, and all bytes of other characters.
 WORDY = np.zeros(256, bool)
 WORDY[48:58] = WORDY[97:123] = WORDY[128:] = True
@@ -41,7 +43,7 @@ def windows(items: DataFrame, size: int = WINDOW) -> DataFrame:
     """The items' distinct phrases: term hashes (p) and the ids of the items that hold them (owners)."""
 
     def run(batches):
-        for batch, data, off in C.chunks(batches):
+        for batch, data, off in C.chunks(batches, limit=HELD):
             terms, bounds = word_terms(data, off)
             made = set()
             for name, a, b in zip(batch.column(0).to_pylist(), bounds[:-1].tolist(), bounds[1:].tolist(), strict=True):
@@ -74,7 +76,7 @@ def build_index(docs: DataFrame, wanted: np.ndarray | None = None, gap: int = 1
     """One row per block of documents; write it once, search it often."""
 
     def run(batches):
-        for batch, data, off in C.chunks(batches):
+        for batch, data, off in C.chunks(batches, limit=HELD):
             ids, n, base, terms, bounds, pos = block(batch.column(0), data, off, wanted, gap)
             one = lambda x, kind: pa.array([x], kind)
             yield pa.RecordBatch.from_arrays([one(ids.to_pylist(), pa.list_(pa.int64())), one(n, pa.list_(pa.int64())), one(base, pa.list_(pa.int64())), *(one(x.tobytes(), pa.binary()) for x in (terms, bounds, pos.astype(np.int64)))], ["doc_ids", "n_words", "bases", "terms", "bounds", "positions"])
@@ -229,7 +231,7 @@ def find_contamination(docs: DataFrame, items: DataFrame, size: int = WINDOW) ->
     report = _prepared(items, size)
 
     def run(batches):
-        for batch, data, off in C.chunks(batches):
+        for batch, data, off in C.chunks(batches, limit=HELD):
             n, n_hit, n_items, sha = report(batch.column(0), data, off)
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n), pa.array(n_hit), pa.array(n_items, pa.int64()), pa.array(sha, pa.string()), pa.array(n_hit > 0)], ["doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated"])
 
@@ -264,7 +266,7 @@ def keep_clean(docs: DataFrame, items: DataFrame, size: int = WINDOW) -> DataFra
     report = _prepared(items, size)
 
     def run(batches):
-        for batch, data, off in C.chunks(batches):
+        for batch, data, off in C.chunks(batches, limit=HELD):
             _, n_hit, _, _ = report(batch.column(0), data, off)
             yield batch.filter(pa.array(n_hit == 0))
 

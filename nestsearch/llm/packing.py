@@ -17,6 +17,7 @@ import bisect
 import functools
 import os
 import zlib
+from array import array
 
 import numpy as np
 import pyarrow as pa
@@ -29,7 +30,10 @@ LONGEST = 2048
 TIERS = (256, 512, 1024, 2048)
 END_ID = 1
 GROUP_TOKENS = 1 << 16
-_CACHE = 700_000
+#: Units of the newer and of the older half of a worker's memory, and how many the library encodes at a time.
+_CACHE, _AT_ONCE = 250_000, 4096
+#: Bytes of text whose ids are made at a time, or one longer document.
+HELD = 1 << 21
 #: Lead bytes of characters that may be white space outside ASCII, and control characters that are.
 _ODD = np.zeros(256, bool)
 _ODD[[0xC2, 0xE1, 0xE2, 0xE3, 0x1C, 0x1D, 0x1E, 0x1F]] = True
@@ -46,23 +50,31 @@ class Ids:
         from tokenizers import Tokenizer
 
         self.tok = Tokenizer.from_file(path)
-        self.seen: dict[bytes, np.ndarray] = {}
-
-    def encode(self, texts: list[str]) -> list[np.ndarray]:
-        return [np.array(x.ids, np.uint32) for x in self.tok.encode_batch(texts, add_special_tokens=False)]
-
-    def units(self, values: list[bytes]) -> list[np.ndarray]:
-        seen = self.seen
-        out = list(map(seen.get, values))
-        missing = [i for i, x in enumerate(out) if x is None]
-        if missing:
-            if len(seen) + len(missing) > _CACHE:
-                seen.clear()
-            for i, ids in zip(missing, self.encode([values[i].decode() for i in missing]), strict=True):
+        self.seen: dict[bytes, bytes] = {}
+        self.older: dict[bytes, bytes] = {}
+
+    def encode(self, texts: list[str]) -> list[bytes]:
+        """Each text's ids as the bytes of 32-bit numbers."""
+        return [array("I", x.ids).tobytes() for x in self.tok.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def units(self, values: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """All units' ids, one after the other, and how many each has."""
+        out = list(map(self.seen.get, values))
+        missing = []
+        for i in [i for i, x in enumerate(out) if x is None]:
+            if (ids := self.older.get(values[i])) is None:
+                missing.append(i)
+            else:
+                out[i] = self.seen[values[i]] = ids
+        for at in range(0, len(missing), _AT_ONCE):
+            some = missing[at : at + _AT_ONCE]
+            if len(self.seen) + len(some) > _CACHE:
+                self.seen, self.older = {}, self.seen
+            for i, ids in zip(some, self.encode([values[i].decode() for i in some]), strict=True):
                 out[i] = ids
                 if len(values[i]) < 64:
-                    seen[values[i]] = ids
-        return out
+                    self.seen[values[i]] = ids
+        return np.frombuffer(b"".join(out), np.uint32), np.fromiter(map(len, out), np.int64, len(out)) >> 2
 
     def of(self, data: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """All ids of a chunk's documents, and the documents' bounds in them."""
@@ -85,16 +97,14 @@ class Ids:
             owner = np.searchsorted(off, starts, "right") - 1
             ends = np.append(starts[1:], len(data))
         values, inverse, _ = C.distinct_spans(data, starts, ends)
-        made = self.units(values)
-        size = np.fromiter(map(len, made), np.int64, len(made))
-        pool = np.concatenate(made) if made else np.zeros(0, np.uint32)
+        pool, size = self.units(values)
         begin = np.concatenate(([0], np.cumsum(size)[:-1])).astype(np.int64) if len(size) else size
         lens = size[inverse]
         ids = pool[C.ragged(lens, begin[inverse])] if len(lens) else pool
         per = np.bincount(owner, lens, n).astype(np.int64)
         if len(whole):
             raw = data.tobytes()
-            parts = self.encode([raw[off[i] : off[i + 1]].decode() for i in whole])
+            parts = [np.frombuffer(self.encode([raw[off[i] : off[i + 1]].decode()])[0], np.uint32) for i in whole]
             bounds, fixed = np.concatenate(([0], np.cumsum(per))), []
             at = dict(zip(whole.tolist(), parts, strict=True))
             for i in range(n):
@@ -103,6 +113,15 @@ class Ids:
             ids = np.concatenate(fixed)
         return ids, np.concatenate(([0], np.cumsum(per))).astype(np.int64)
 
+    def each(self, data: np.ndarray, off: np.ndarray):
+        """The ids of one document after the other."""
+        at = 0
+        while at < len(off) - 1:
+            to = max(at + 1, int(np.searchsorted(off, off[at] + HELD, "right")) - 1)
+            ids, bounds = self.of(data[off[at] : off[to]], off[at : to + 1] - off[at])
+            yield from (ids[a:b] for a, b in zip(bounds[:-1], bounds[1:], strict=True))
+            at = to
+
 
 @functools.lru_cache(4)
 def encoder(path: str) -> Ids:
@@ -203,10 +222,9 @@ def pack_documents(docs: DataFrame, path: str | None = None, tiers=TIERS) -> Dat
 
         made = 0
         for batch, data, off in C.chunks(batches):
-            flat, bounds = ids_of.of(data, off)
             sequences = []
-            for i, doc_id in enumerate(batch.column(0).to_pylist()):
-                kept[made] = (doc_id, np.append(flat[bounds[i] : bounds[i + 1]], np.uint32(END_ID)))
+            for doc_id, ids in zip(batch.column(0).to_pylist(), ids_of.each(data, off), strict=True):
+                kept[made] = (doc_id, np.append(ids, np.uint32(END_ID)))
                 sequences += packer.add(made, len(kept[made][1]))
                 made += 1
             sequences += packer.pack()

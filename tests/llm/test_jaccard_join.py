@@ -69,3 +69,13 @@ def test_sets_of_rows_without_ids_are_linked(spark):
     texts = family(random.Random(11), 6, 2)
     df = spark.createDataFrame([(None, t) for t in texts[:5]] + [(4, texts[5])], "doc_id long, text string")
     assert {x["component_id"] for x in jaccard_join.near_duplicates(df).collect()} == {4}
+
+
+def test_size_estimates_do_not_grow_with_the_rounds(spark):
+    """A path whose least neighbours lie far apart takes many rounds; the driver holds each plan's estimate as one number."""
+    n = 1 << 7
+    order = [int(f"{i:07b}"[::-1], 2) for i in range(n)]
+    edges = spark.createDataFrame([(order[i], order[i + 1]) for i in range(n - 1)], "a long, b long")
+    labels = jaccard_join.components(edges)
+    assert labels.count() == n and labels.select("root").distinct().count() == 1
+    assert labels._jdf.queryExecution().optimizedPlan().stats().sizeInBytes().bit_length() <= 128

@@ -1,6 +1,7 @@
 """Operators 2, 5, 7, 9 and the pipeline against plain Python, with null, empty, long, repeated and clashing rows."""
 
 import math
+import random
 import re
 import zlib
 from collections import Counter, defaultdict
@@ -305,3 +306,24 @@ def test_pipeline_of_empty_tables(spark, tmp_path):
     items = spark.createDataFrame([("q", "x")], "item_id string, text string")
     write_tables(spark, tmp_path, docs.limit(0), labels.limit(0), items.limit(0))
     assert corpus_pipeline.run(spark, str(tmp_path)).count() == 0
+
+
+def test_ids_are_the_librarys_and_marks_after_words_are_encoded_once():
+    from nestsearch import _tokenizer_assets
+
+    path, r = _tokenizer_assets.path("byte_bpe_50k.json"), random.Random(5)
+    ids = packing.Ids(path)
+    plain = lambda t: ids.tok.encode(t, add_special_tokens=False).ids
+    texts = ["".join(r.choice("abZ'sStTdrevelm  \n\t.,-_01é́ß中\x1c<|>") for _ in range(r.randrange(40))) for _ in range(3000)] + ["a <|endoftext|>b, c"]
+    raw = [t.encode() for t in texts]
+    got = ids.each(np.frombuffer(b"".join(raw), np.uint8), np.cumsum([0, *map(len, raw)]))
+    assert [x.tolist() for x in got] == [plain(t) for t in texts]
+    words = sorted({" " + w for t in texts for w in t.split()})
+    pool, size = ids.words([w.encode() for w in words])
+    assert [x.tolist() for x in np.split(pool, np.cumsum(size)[:-1])] == [plain(w) for w in words]
+    ids, made = packing.Ids(path), []
+    encode = ids.encode
+    ids.encode = lambda x: made.extend(x) or encode(x)
+    raw = b" stone, stone. stone; stone! stone"
+    list(ids.each(np.frombuffer(raw, np.uint8), np.array([0, len(raw)])))
+    assert sorted(made) == sorted([" stone", ",", ".", ";", "!"])

@@ -1,4 +1,5 @@
 import numpy as np
+import pyarrow as pa
 import pytest
 
 pytest.importorskip("nestsearch.llm")
@@ -104,3 +105,22 @@ def test_quality_learns(spark):
     w = m.weights()
     assert w[1] > 0 > w[3]
     assert C.SPACE.sum() == 6
+
+
+def test_tables_are_read_in_small_arrow_batches(spark, tmp_path):
+    spark.range(3000, numPartitions=1).selectExpr("id AS doc_id", "repeat('word ', 1000) AS text").write.parquet(str(tmp_path / "documents.parquet"))
+
+    def sizes():
+        def run(batches):
+            for b in batches:
+                yield pa.RecordBatch.from_arrays([pa.array([b.nbytes])], ["n"])
+
+        return [r.n for r in C.table(spark, str(tmp_path), "documents").mapInArrow(run, "n long").collect()]
+
+    assert sum(sizes()) >= 15_000_000 and max(sizes()) < 2 * C.CHUNK
+    held = spark.conf.get(C.BATCH)
+    spark.conf.set(C.BATCH, "32m")  # the session's own size stays
+    try:
+        assert max(sizes()) > 2 * C.CHUNK
+    finally:
+        spark.conf.set(C.BATCH, held)

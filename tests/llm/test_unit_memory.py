@@ -8,6 +8,7 @@ import pytest
 pytest.importorskip("nestsearch.llm")
 import numpy as np
 
+from nestsearch.llm import common as C
 from nestsearch.llm import packing
 
 
@@ -44,3 +45,28 @@ def test_what_is_forgotten_is_encoded_again(monkeypatch):
     for _ in range(2):
         pool, size = ids.spaced(data, ends - list(map(len, words)), ends, np.arange(5, dtype=np.uint64))
         assert [x.tolist() for x in np.split(pool, np.cumsum(size)[:-1])] == [ids.tok.encode(" " + w.decode(), add_special_tokens=False).ids for w in words]
+
+
+def test_merges_of_many_units_equal_the_library():
+    from nestsearch import _tokenizer_assets
+
+    r, ids = random.Random(2), packing.Ids(_tokenizer_assets.path("byte_bpe_50k.json"))
+    parts = ["th", "e", "ing", "a", "aa", "ón", "é", "ß", "Ā", "×", "÷", "Ʉ", "ɐ", "ꝏ", "1", "'", "Q", "z"]
+    words = sorted({"".join(r.choice(parts) for _ in range(r.randrange(1, 12))) for _ in range(3000)} | {"a" * 31, "a" * 32, "é" * 16})
+    words += [" " + w for w in words]
+    raw = [w.encode() for w in words]
+    data, ends = np.frombuffer(b"".join(raw), np.uint8), np.cumsum(list(map(len, raw)))
+    starts = ends - list(map(len, raw))
+    plain = ids.merges.plain(data, starts, ends)
+    assert [len(w.encode()) <= 32 and all(c in "abcdefghijklmnopqrstuvwxyzQóéßĀ" for c in w.removeprefix(" ")) for w in words] == plain.tolist()
+    pool, size = ids.merges.encode(data, starts[plain], ends[plain])
+    want = [ids.tok.encode(w, add_special_tokens=False).ids for w, own in zip(words, plain, strict=True) if own]
+    assert [x.tolist() for x in np.split(pool, np.cumsum(size)[:-1])] == want
+
+
+def test_a_table_has_the_values_of_its_keys():
+    r = np.random.default_rng(4)
+    keys = np.unique(np.concatenate(([0, 1, 0xFFFFFFFF], r.integers(0, 1 << 32, 5000))).astype(np.uint32))
+    table = C.Table(keys[::2], np.arange(len(keys[::2]), dtype=np.int32), np.int32(-1))
+    assert (table.of(keys[::2]) == np.arange(len(keys[::2]))).all() and (table.of(keys[1::2]) == -1).all()
+    assert (C.Table(keys[:0], np.zeros(0, np.int32), np.int32(-1)).of(keys) == -1).all()

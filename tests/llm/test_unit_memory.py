@@ -70,3 +70,12 @@ def test_a_table_has_the_values_of_its_keys():
     table = C.Table(keys[::2], np.arange(len(keys[::2]), dtype=np.int32), np.int32(-1))
     assert (table.of(keys[::2]) == np.arange(len(keys[::2]))).all() and (table.of(keys[1::2]) == -1).all()
     assert (C.Table(keys[:0], np.zeros(0, np.int32), np.int32(-1)).of(keys) == -1).all()
+
+
+def test_words_of_like_hashes_are_told_apart(monkeypatch):
+    data, starts = np.frombuffer(b"abacabcb", np.uint8), np.arange(8)
+    for names in ({97: 9, 98: 2, 99: 1 << 60}, {97: 8, 98: 9, 99: 10}, {97: 5, 98: 1, 99: 3}):
+        monkeypatch.setattr(C, "span_hashes", lambda d, s, e, n=names: np.array([n[x] for x in d[s].tolist()], np.uint64))
+        one, inverse, hashes = C.distinct(data, starts, starts + 1)
+        assert hashes.tolist() == sorted(names.values())
+        assert [names[x] for x in data[one].tolist()] == hashes.tolist() and (data[one][inverse] == data).all()

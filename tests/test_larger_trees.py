@@ -1,5 +1,9 @@
+import random
+from pathlib import Path
+
 from nestsearch import catalog, surface
-from nestsearch.sources.collection import Collection, no_links
+from nestsearch.operators import authority as A
+from nestsearch.sources.collection import Collection, no_links, with_occurrences
 
 
 def test_descent_has_no_bound_on_rows(spark, monkeypatch):
@@ -9,3 +13,72 @@ def test_descent_has_no_bound_on_rows(spark, monkeypatch):
     monkeypatch.setattr(surface, "corpus", lambda *_: Collection(deep.unionByName(wide), None, no_links(spark)))
     got = {r["level"]: r["n"] for r in catalog.queries()["descend_recursive"](spark, "").collect()}
     assert got == {1: 600_001, 2: 600_001, 3: 1}
+
+
+def left(spark) -> int:
+    return len(list(Path(A.shared_folder(spark).removeprefix("file:")).iterdir()))
+
+
+def graph_of(spark, seed):
+    """Random documents, some of one element, and references, some of them to or from elements that are missing."""
+    r, paths = random.Random(seed), {}
+    for doc in range(12):
+        paths[doc] = [(0,)]
+        for _ in range(r.choice((0, 0, 2, 9))):
+            above = r.choice(paths[doc])
+            paths[doc].append((*above, sum(len(p) == len(above) + 1 and p[:-1] == above for p in paths[doc])))
+    every = [(d, p) for d, ps in paths.items() for p in ps]
+    links = [(*r.choice(every), *r.choice(every)) for _ in range(9)] + [(*every[0], 3, (0, 77)), (4, (0, 88), *every[-1])]
+    e = spark.createDataFrame([(d, list(p), "x", None) for d, p in every], "doc_id long, path array<int>, tag string, text string")
+    return every, set(links), Collection(e, None, spark.createDataFrame([(a, list(b), c, list(x)) for a, b, c, x in links], "src_doc long, src_path array<int>, dst_doc long, dst_path array<int>"))
+
+
+def by_hand(every, links, d, steps):
+    total, docs, here = sum(d), {x for x, _ in every}, set(every)
+    jump = {v: 1 / len(docs) / sum(x == v[0] for x, _ in every) for v in every}
+    kids = {v: [w for w in every if w[0] == v[0] and w[1][:-1] == v[1]] for v in every}
+    outs = {v: [x[2:] for x in links if x[:2] == v] for v in every}
+    score, changes = dict(jump), []
+    for _ in range(steps):
+        new = {v: (1 - total) * jump[v] for v in every}
+        for v, s in score.items():
+            ways = [(d[0], outs[v]), (d[1], kids[v]), (d[2], [(v[0], v[1][:-1])] if len(v[1]) > 1 else [])]
+            live = sum(x for x, to in ways if to)
+            for x, to in ways:
+                for w in to:
+                    if live and w in here:
+                        new[w] += total * x / live * s / len(to)
+            if not live:
+                for w in every:
+                    new[w] += total * jump[w] * s
+        changes.append(sum(abs(new[v] - score[v]) for v in every))
+        score = new
+    return {".".join(map(str, (v[0], *v[1]))): s for v, s in score.items()}, changes
+
+
+def test_importance_of_any_graph_and_one_state_on_disk(spark):
+    every, links, c = graph_of(spark, 1)
+    before = left(spark)
+    got, _ = A.authority(c, tol=0, max_iter=4)
+    assert left(spark) == before + 1
+    want, _ = by_hand(every, links, (0.35, 0.25, 0.25), 4)
+    own = {r["id"]: r["score"] for r in got.collect()}
+    assert own.keys() == want.keys() and all(abs(own[k] - want[k]) < 1e-14 for k in want)
+    few = c.elements.filter("size(path) = 2").select("doc_id", "path")
+    assert {r["id"]: r["score"] for r in A.authority(c, tol=0, max_iter=4, of=few)[0].collect()} == {k: v for k, v in own.items() if k.count(".") == 2}
+
+
+def test_settings_take_their_steps_together(spark):
+    every, links, c = graph_of(spark, 3)
+    settings = [(0.35, 0.25, 0.25), (0.7, 0.1, 0.05), (0.5, 0.35, 0.0)]
+    before = left(spark)
+    steps = A.steps_to(c, settings, tol=2e-2)
+    assert left(spark) == before
+    assert steps == [next(i for i, x in enumerate(by_hand(every, links, d, 60)[1], 1) if x < 2e-2) for d in settings]
+
+
+def test_some_terms_keep_their_positions(spark):
+    e = spark.createDataFrame([(1, [0], "x", "Of the one"), (1, [0, 0], "x", None), (1, [0, 1], "x", "the, of THE end"), (2, [0], "x", "one end")], "doc_id long, path array<int>, tag string, text string")
+    key = lambda c: sorted((r["doc_id"], r["path"], r["term"], r["pos"]) for r in c.occurrences.collect())
+    some = key(with_occurrences(e, no_links(spark), terms=["the", "of"]))
+    assert some == [x for x in key(with_occurrences(e, no_links(spark))) if x[-2] in ("the", "of")] and len(some) == 5

@@ -82,3 +82,11 @@ def test_some_terms_keep_their_positions(spark):
     key = lambda c: sorted((r["doc_id"], r["path"], r["term"], r["pos"]) for r in c.occurrences.collect())
     some = key(with_occurrences(e, no_links(spark), terms=["the", "of"]))
     assert some == [x for x in key(with_occurrences(e, no_links(spark))) if x[-2] in ("the", "of")] and len(some) == 5
+
+
+def test_walk_leaves_no_older_steps(spark):
+    _, _, c = graph_of(spark, 1)
+    before = left(spark)
+    got = A.walked(c, walkers=1, steps=4)
+    # the nodes twice, the documents, and the visits
+    assert left(spark) <= before + 4 and abs(got.agg({"score": "sum"}).first()[0] - 1) < 1e-9

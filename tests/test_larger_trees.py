@@ -2,7 +2,9 @@ import random
 from pathlib import Path
 
 from nestsearch import catalog, surface
+from nestsearch import plans as P
 from nestsearch.operators import authority as A
+from nestsearch.operators import search as S
 from nestsearch.sources.collection import Collection, no_links, with_occurrences
 
 
@@ -123,3 +125,24 @@ def test_paths_are_packed_and_unpacked(spark):
     runs = df.mapInArrow(A.B.runs(A.B.ELEMENT), A.B.RUN)
     assert [(r["doc_id"], r["n"], r["deep"]) for r in runs.collect()] == [(1, 2, 2), (2, 1, 1), (None, 1, 1), (1, 1, 3)]
     assert [(r["doc_id"], r["path"]) for r in runs.mapInArrow(A.B.paths, "doc_id long, path array<int>").collect()] == rows
+
+
+def test_probe_reads_rounds_of_one_ranking(spark):
+    """Results of the scan, the rounds by hand, and only the best rows left on disk."""
+    r = random.Random(4)
+    rows = [(t, doc, [0, k], r.randrange(1, 40) / 40, [5 * k + i]) for doc in range(60) for k in range(4) for i, t in enumerate("ab") if r.random() < 0.5]
+    p = spark.createDataFrame(rows, "term string, doc_id long, path array<int>, authority double, positions array<int>")
+    before = left(spark)
+    got = P.ranked_probe(p, ["a", "b"], 10, batch=2)
+    assert left(spark) == before + 1
+    show = lambda df: [(x["doc_id"], x["path"], round(x["score"], 9)) for x in df.collect()]
+    assert show(got.df) == show(S.top(S.scored(p, ["a", "b"]), 10))
+    lists = {t: sorted((-x[3], x[1], x[2]) for x in rows if x[0] == t) for t in "ab"}
+    at, spent, seen = 0, 0.0, set()
+    for x in got.trace:
+        to = min(2 ** (x["round"] + 1) - 2, *map(len, lists.values()))
+        new = {e[1] for t in "ab" for e in lists[t][at:to]} - seen
+        spent += 2 * (to - at) + 20 * len(new) + sum(e[1] in new for t in "ab" for e in lists[t])
+        assert (x["read"], x["spent"]) == (to, spent) and abs(x["bound"] + sum(lists[t][to - 1][0] for t in "ab")) < 1e-12
+        at, seen = to, seen | new
+    assert len(got.trace) > 1

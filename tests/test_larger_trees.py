@@ -146,3 +146,20 @@ def test_probe_reads_rounds_of_one_ranking(spark):
         assert (x["read"], x["spent"]) == (to, spent) and abs(x["bound"] + sum(lists[t][to - 1][0] for t in "ab")) < 1e-12
         at, seen = to, seen | new
     assert len(got.trace) > 1
+
+
+def test_changes_of_all_blocks_are_one_job(spark, monkeypatch):
+    """Not a job for each task, one after the other."""
+    _, _, c = graph_of(spark, 3)
+    tracker, changed, jobs, parts = spark.sparkContext.statusTracker(), A.Alone.changed, [], []
+
+    def counted(self, *how):
+        parts.append(self.blocks.df.rdd.getNumPartitions())
+        spark.sparkContext.setJobGroup("changed", "changed")
+        out = changed(self, *how)
+        spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+        jobs.append(len(tracker.getJobIdsForGroup("changed")))
+        return out
+
+    monkeypatch.setattr(A.Alone, "changed", counted)
+    assert A.steps_to(c, [(0.35, 0.25, 0.25)], tol=0.5) and parts[0] > 1 and jobs[0] == 1

@@ -6,6 +6,7 @@ import pytest
 
 from nestsearch.operators import authority as A
 from nestsearch.operators import pieces as Q
+from nestsearch.sources import relational as R
 from nestsearch.sources.collection import Collection
 
 E = "doc_id long, path array<int>"
@@ -51,3 +52,11 @@ def test_a_missing_target_leaves_the_work_to_the_steps(spark, monkeypatch):
     monkeypatch.setattr(A, "FEW", 200)
     got = scored(c, "aggregate", (0.35, 0.25, 0.25))
     assert got.keys() == whole.keys() and max(abs(got[k] - whole[k]) for k in whole) < 1e-15
+
+
+def test_shredding_without_texts_keeps_all_elements_and_links(spark, monkeypatch):
+    d, kept = "/root/testdata/sf0.001", lambda c: (c.elements.select("doc_id", "path"), c.links)
+    for limit in (R.MAX_KEYS, 0):
+        monkeypatch.setattr(R, "MAX_KEYS", limit)
+        for whole, bare in zip(kept(R.shred_orders(spark, d)), kept(R.shred_orders(spark, d, texts=False)), strict=True):
+            assert whole.exceptAll(bare).isEmpty() and bare.exceptAll(whole).isEmpty()
